@@ -212,7 +212,7 @@ def filtered(docs: DataFrame, labels: DataFrame, alpha: float = 0.05, delta: flo
     joined with its verdict and repeated or null ids are no problem.
     """
     cutoffs = certify(settle(features(docs)), labels, alpha, delta)
-    return with_features(docs).where(verdict(cutoffs)).select(*[F.col(f"row.{c}").alias(c) for c in docs.columns])
+    return with_features(docs).where(verdict(cutoffs)).select(*[F.col(f"doc_id.{c}").alias(c) for c in docs.columns])
 
 
 def with_features(docs: DataFrame) -> DataFrame:
