@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import langid, packing, quality, urlfilter
+from . import langid, neardup, packing, quality, urlfilter
 
 QUERIES = {
     "op5_quality_rules": quality.op5_quality_rules,
     "op7_packing": packing.op7_packing,
+    "op8_near_duplicates": neardup.op8_near_duplicates,
     "op9_url_filter": urlfilter.op9_url_filter,
     "op10_language_id": langid.op10_language_id,
 }
