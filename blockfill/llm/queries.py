@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import decontaminate, langid, neardup, packing, quality, urlfilter
+from . import decontaminate, langid, neardup, packing, pii, quality, urlfilter
 
 QUERIES = {
+    "op2_personal_data": pii.op2_personal_data,
     "op4_decontamination": decontaminate.op4_decontamination,
     "op5_quality_rules": quality.op5_quality_rules,
     "op7_packing": packing.op7_packing,
