@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-from . import decontaminate, langid, neardup, packing, pii, quality, urlfilter
+from . import decontaminate, langid, licences, neardup, packing, passages, pii, quality, tokencount, urlfilter
 
 QUERIES = {
+    "op1_licence_scan": licences.op1_licence_scan,
     "op2_personal_data": pii.op2_personal_data,
+    "op3_token_counts": tokencount.op3_token_counts,
     "op4_decontamination": decontaminate.op4_decontamination,
     "op5_quality_rules": quality.op5_quality_rules,
+    "op6_repeated_passages": passages.op6_repeated_passages,
     "op7_packing": packing.op7_packing,
     "op8_near_duplicates": neardup.op8_near_duplicates,
     "op9_url_filter": urlfilter.op9_url_filter,
