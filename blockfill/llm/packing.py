@@ -18,13 +18,12 @@ Nulls: a null text is empty (its end mark alone); a null id stays null. Repeated
 
 from __future__ import annotations
 
-import unicodedata
+import re
 import zlib
 from collections import defaultdict
 
 import numpy as np
 import pyarrow as pa
-import regex
 from pyspark.sql import DataFrame
 from pyspark.taskcontext import TaskContext
 
@@ -33,10 +32,17 @@ from .common import pick, slices
 LENGTH, END_ID, MOST_OPEN = 4096, 2, 512
 SHAPE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
-#: The pattern by which the tokenizer file splits lower-case text (fixed value), and the characters for which this module's own splitting was checked.
-SPLIT = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
-PLAIN = regex.compile(r"[\t\n\r\x20-\x7e\xa0-ɏ]*")
-SPECIAL = regex.compile(r"<\|(?:startoftext|endoftext)\|>")
+#: Characters that this module splits itself: ASCII, Latin-1 and Latin Extended-A, but for controls and the dotted capital I.
+#: Their composed form is their own. Any other text goes through the tokenizer whole.
+PLAIN = re.compile("[\\t\\n\\r\\x20-\\x7e\\xa0-\u012f\u0131-\u017f]*")
+SPECIAL = re.compile(r"<\|(?:startoftext|endoftext)\|>")
+#: How the tokenizer file splits lower-case text, for these characters: letters, an English contraction, one digit, other signs (fixed values).
+SPLIT = re.compile(
+    "[a-z\\xaa\\xb5\\xba\\xc0-\\xd6\\xd8-\\xf6\\xf8-\u017f]+|'(?:s|t|re|ve|m|ll|d)|[0-9\\xb2\\xb3\\xb9\\xbc-\\xbe]"
+    "|[\\x00!-/:-@\\[-`{-~\\xa1-\\xa9\\xab-\\xb1\\xb4\\xb6-\\xb8\\xbb\\xbf\\xd7\\xf7]+"
+)
+#: Stands between texts that are split together; its code is beyond the vocabulary.
+BETWEEN, MARK = "\x00", b"\xff\xff"
 
 
 def default_tokenizer() -> str:
@@ -48,39 +54,54 @@ def default_tokenizer() -> str:
 class WordEncoder:
     """ids of whole texts, equal to the tokenizer's, with a bounded memory of words."""
 
-    def __init__(self, path: str, most_words: int = 600_000):
+    def __init__(self, path: str, most_words: int = 1_000_000):
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.most, self.known = Tokenizer.from_file(path), most_words, {}
+        self.tokenizer, self.most = Tokenizer.from_file(path), most_words
+        self.words: dict[str, bytes] = {}
+        self.known: dict[str, bytes] = {}
+        (self.between_id,) = self.tokenizer.encode(BETWEEN, add_special_tokens=False).ids
+        if self.tokenizer.get_vocab_size() > 0xFF00:
+            raise ValueError("ids are kept in two bytes")
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
-        if len(self.known) > self.most:
-            self.known.clear()
-        known, out, split = self.known, [], []
-        new: dict[str, None] = {}
-        for t in texts:
-            if PLAIN.fullmatch(t) and not SPECIAL.search(t):
-                if not t.isascii():
-                    t = unicodedata.normalize("NFC", t)
-                pieces = SPLIT.findall(t.lower())
-                split.append(pieces)
-                for p in set(pieces):
-                    if p not in known:
-                        new[p] = None
-            else:
-                split.append(None)
-        names = list(new)
-        for a in range(0, len(names), 4096):
-            part = names[a : a + 4096]
-            for name, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                known[name] = np.array(e.ids, "<u2").tobytes()
-        for t, pieces in zip(texts, split, strict=True):
-            if pieces is None:
-                out.append(np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, "<u4"))
-            else:
-                out.append(np.frombuffer(b"".join([known[p] for p in pieces]), "<u2").astype("<u4"))
+        plain = [i for i, t in enumerate(texts) if PLAIN.fullmatch(t) and not SPECIAL.search(t)]
+        out: list = [None] * len(texts)
+        if plain:
+            for i, ids in zip(plain, self._plain([texts[i] for i in plain]), strict=True):
+                out[i] = ids
+        for i, ids in enumerate(out):
+            if ids is None:
+                out[i] = np.array(self.tokenizer.encode(texts[i], add_special_tokens=False).ids, "<u4")
         return out
 
+    def _plain(self, texts: list[str]) -> list[np.ndarray]:
+        codes = self._codes(" \x00 ".join(texts).lower().split())
+        return [np.frombuffer(x, np.uint16).astype("<u4") for x in codes.split(MARK)]
+
+    def _codes(self, words: list[str]) -> bytes:
+        """The ids of all words, two bytes each; pieces never cross white space, so words can be remembered whole."""
+        if len(self.words) > self.most or len(self.known) > self.most:
+            self.words.clear()
+            self.known.clear()
+        self.words[BETWEEN] = self.known[BETWEEN] = MARK
+        codes = list(map(self.words.get, words))
+        gaps = [i for i, c in enumerate(codes) if c is None]
+        if gaps:
+            new = list({words[i] for i in gaps})
+            pieces = SPLIT.findall(" \x00 ".join(new))
+            unknown = list({p for p in pieces if p not in self.known})
+            for a in range(0, len(unknown), 4096):
+                part = unknown[a : a + 4096]
+                ids = np.array(self.tokenizer.encode_batch_fast([" \x00 ".join(part)], add_special_tokens=False)[0].ids, np.uint16)
+                ids[ids == self.between_id] = 0xFFFF
+                self.known.update(zip(part, ids.tobytes().split(MARK), strict=True))
+            # No id has a byte pattern that could be read as the mark at an odd place: high bytes are under 0xFF.
+            self.words.update(zip(new, b"".join(map(self.known.__getitem__, pieces)).split(MARK), strict=True))
+            for i in gaps:
+                codes[i] = self.words[words[i]]
+        return b"".join(codes)
+
 
 _ENCODERS: dict[str, WordEncoder] = {}
 
