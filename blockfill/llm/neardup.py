@@ -16,7 +16,7 @@ shingles and match exact copies only. The class id is the least doc_id in it. Re
 
 from __future__ import annotations
 
-from collections import Counter
+from bisect import bisect_left
 
 import numpy as np
 import pyarrow as pa
@@ -26,31 +26,23 @@ from pyspark.sql import functions as F
 from .common import flat, mix, pick, settle, shingles, slices, words
 from .graph import components
 
-WIDTH, BANDS, KEEP, LEAST, ALL_PAIRS, MOST_ROUNDS = 5, 16, 2, 0.8, 24, 6
+WIDTH, BANDS, KEEP, LEAST, ALL_PAIRS, MOST_ROUNDS, BAND = 5, 16, 2, 0.8, 24, 6, 256
 FILTER_BITS = 1 << 24
 
 
 def sketches(body: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Signatures (rows x BANDS) and which rows have any."""
+    """Signatures (rows x BANDS) and the number of shingles of each row; rows without any have no signatures."""
     code, _, _, rows = words(body, ends)
     n = np.maximum(np.diff(rows) - WIDTH + 1, 0)
     has = n > 0
     out = np.zeros((len(n), BANDS), np.uint64)
     if not has.any():
-        return out, has
+        return out, n
     all_hash = shingles(code, WIDTH)
     at = np.repeat(rows[:-1] - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
     doc = np.repeat(np.arange(len(n)), n)
     value = all_hash[at]
-    # How many equal shingles came before, in the same text.
-    key = mix(value ^ mix(doc.astype(np.uint64)))
-    order = np.argsort(key, kind="stable")
-    new = np.ones(len(key), bool)
-    new[1:] = key[order][1:] != key[order][:-1]
-    start = np.maximum.accumulate(np.where(new, np.arange(len(key)), 0))
-    label = np.empty(len(key), np.uint64)
-    label[order] = (np.arange(len(key)) - start).astype(np.uint64)
-    value = mix(value + label * np.uint64(0xA24BAED4963EE407))
+    value = labelled(value, doc)
     size = n[has]
     first = np.concatenate([[0], np.cumsum(size)[:-1]])
     top = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -70,13 +62,45 @@ def sketches(body: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray
         for k in range(KEEP):
             total = mix(total * np.uint64(31) + value[places[k]], b + 1)
         out[has, b] = total
-    return out, has
+    return out, n
+
+
+def labelled(value: np.ndarray, doc: np.ndarray | None = None) -> np.ndarray:
+    """Each hash with the number of equal ones before it (in its own text), as one hash."""
+    key = value if doc is None else mix(value ^ mix(doc.astype(np.uint64)))
+    order = np.argsort(key, kind="stable")
+    new = np.ones(len(key), bool)
+    new[1:] = key[order][1:] != key[order][:-1]
+    start = np.maximum.accumulate(np.where(new, np.arange(len(key)), 0))
+    label = np.empty(len(key), np.uint64)
+    label[order] = (np.arange(len(key)) - start).astype(np.uint64)
+    return mix(value + label * np.uint64(0xA24BAED4963EE407))
+
+
+def chain(places: np.ndarray) -> np.ndarray:
+    """Indexes of a longest increasing run of ``places`` (not necessarily adjacent)."""
+    tails: list[int] = []
+    owner: list[int] = []
+    before = np.empty(len(places), np.int64)
+    for i, p in enumerate(places.tolist()):
+        k = bisect_left(tails, p)
+        before[i] = owner[k - 1] if k else -1
+        if k == len(tails):
+            tails.append(p)
+            owner.append(i)
+        else:
+            tails[k], owner[k] = p, i
+    out, at = [], owner[-1] if owner else -1
+    while at >= 0:
+        out.append(at)
+        at = int(before[at])
+    return np.array(out[::-1], np.int64)
 
 
-def alignment_runs(a: np.ndarray, b: np.ndarray, most: int) -> list[int] | None:
-    """Lengths of the runs of equal words in an alignment of least edits, or None if it takes more than ``most``.
+def banded(a: np.ndarray, b: np.ndarray, most: int) -> list[tuple[int, int, int]] | None:
+    """Runs of equal words (start in a, start in b, length) in an alignment of least edits, or None beyond ``most`` edits.
 
-    The band is the diagonals within the edits made so far; the places where a diagonal's words differ are found once by one comparison of arrays.
+    The band is the diagonals within the edits made so far; where a diagonal's words differ is found by one comparison of arrays.
     """
     n, m = len(a), len(b)
     if abs(n - m) > most:
@@ -93,14 +117,15 @@ def alignment_runs(a: np.ndarray, b: np.ndarray, most: int) -> list[int] | None:
         return int(d[x]) if x < len(d) else stop
 
     reach = [{0: slide(0, 0)}]
-    came = [{0: (0, 0)}]  # start of the run of equal words, diagonal before
+    came = [{0: (0, 0)}]  # where the run of equal words began, and the diagonal before
     goal = m - n
     for e in range(most + 1):
         if reach[e].get(goal, -1) >= n:
             runs, k = [], goal
             for at in range(e, -1, -1):
                 begin, before = came[at][k]
-                runs.append(reach[at][k] - begin)
+                if reach[at][k] > begin:
+                    runs.append((begin, begin + k, reach[at][k] - begin))
                 k = before
             return runs
         now: dict[int, int] = {}
@@ -126,20 +151,55 @@ def alignment_runs(a: np.ndarray, b: np.ndarray, most: int) -> list[int] | None:
     return None
 
 
+def preserved(a: np.ndarray, b: np.ndarray, sa: np.ndarray, sb: np.ndarray) -> int:
+    """How many shingles an alignment of the two texts keeps.
+
+    Labelled shingles that both have, in a longest chain of rising places, are anchors; what lies between two anchors is
+    aligned in a band of at most ``BAND`` edits, and left unmatched beyond that.
+    """
+    _, ia, ib = np.intersect1d(labelled(sa), labelled(sb), assume_unique=True, return_indices=True)
+    order = np.argsort(ia)
+    ia, ib = ia[order], ib[order]
+    keep = chain(ib)
+    ia, ib = ia[keep], ib[keep]
+    other = np.full(len(a), -1, np.int64)
+    at_a = at_b = 0
+    # Anchors on one diagonal without a gap are one block.
+    split = np.flatnonzero((np.diff(ia) > WIDTH) | (np.diff(ib - ia) != 0)) + 1
+    ends = [*zip([0, *split], [*split, len(ia)], strict=True)] if len(ia) else []
+    for x, y in [*ends, (None, None)]:
+        if x is None:
+            lo_a, lo_b, hi = len(a), len(b), len(a)
+        else:
+            lo_a, lo_b, hi = int(ia[x]), int(ib[x]), int(ia[y - 1]) + WIDTH
+            push = max(at_a - lo_a, at_b - lo_b, 0)
+            lo_a, lo_b = lo_a + push, lo_b + push
+            if lo_a >= hi:
+                continue
+        if lo_a > at_a and lo_b > at_b:
+            for i, j, n in banded(a[at_a:lo_a], b[at_b:lo_b], BAND) or ():
+                other[at_a + i : at_a + i + n] = at_b + j + np.arange(n)
+        other[lo_a:hi] = lo_b + np.arange(hi - lo_a)
+        at_a, at_b = hi, lo_b + hi - lo_a
+    good = other >= 0
+    if len(a) < WIDTH:
+        return 0
+    follows = good[1:] & good[:-1] & (np.diff(other) == 1)
+    runs = np.concatenate([[0], np.cumsum(follows)])
+    return int(np.count_nonzero(runs[WIDTH - 1 :] - runs[: len(a) - WIDTH + 1] == WIDTH - 1))
+
+
 def aligned_similarity(a: np.ndarray, b: np.ndarray, least: float = LEAST) -> float:
     """Shingles preserved by the alignment, over all shingles of the two; 0 if it is certainly under ``least``."""
     na, nb = len(a) - WIDTH + 1, len(b) - WIDTH + 1
     if na < 1 or nb < 1 or min(na, nb) < least * max(na, nb):
         return 0.0
-    # Shared shingles as bags bound those that an alignment can preserve.
-    need = least / (1 + least) * (na + nb)
-    ca, cb = Counter(shingles(a, WIDTH).tolist()), Counter(shingles(b, WIDTH).tolist())
-    if sum(min(v, cb[k]) for k, v in ca.items()) < need - 1e-9:
+    sa, sb = shingles(a, WIDTH), shingles(b, WIDTH)
+    need = least / (1 + least) * (na + nb) - 1e-9
+    # Shared labelled shingles bound those that an alignment can preserve.
+    if len(np.intersect1d(labelled(sa), labelled(sb), assume_unique=True)) < need:
         return 0.0
-    runs = alignment_runs(a, b, int(na + nb - 2 * need) + WIDTH)
-    if runs is None:
-        return 0.0
-    kept = sum(max(0, r - WIDTH + 1) for r in runs)
+    kept = preserved(a, b, sa, sb)
     return kept / (na + nb - kept)
 
 
@@ -148,7 +208,7 @@ def verify(pairs: DataFrame, least: float = LEAST) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            for x, y in slices(batch.column(2)):
+            for x, y in slices(batch.column(2), 2 << 20, 32):
                 part = batch.slice(x, y - x)
                 ca, _, _, ra = words(*flat(part.column(2)))
                 cb, _, _, rb = words(*flat(part.column(3)))
@@ -158,6 +218,11 @@ def verify(pairs: DataFrame, least: float = LEAST) -> DataFrame:
     return pairs.select("a", "b", "text_a", "text_b").mapInArrow(run, "a binary, b binary")
 
 
+def alike(a: str, b: str):
+    """Numbers of shingles that a similarity of ``LEAST`` allows; others need no look at the texts."""
+    return F.least(a, b) >= F.greatest(a, b) * F.lit(LEAST - 1e-9)
+
+
 def with_node(docs: DataFrame) -> DataFrame:
     """doc_id, node (md5 of the text, null for a null text), text."""
     return pick(docs, "doc_id", "text").select("doc_id", F.unhex(F.md5(F.col("text").cast("binary"))).alias("node"), "text")
@@ -171,11 +236,12 @@ def sketch(docs: DataFrame) -> DataFrame:
             text = batch.column(2)
             for a, b in slices(text):
                 part = batch.slice(a, b - a)
-                value, has = sketches(*flat(part.column(2)))
+                value, size = sketches(*flat(part.column(2)))
+                has = size > 0
                 lists = pa.ListArray.from_arrays(np.concatenate([[0], np.cumsum(np.where(has, BANDS, 0))]).astype(np.int32), pa.array(value[has].reshape(-1).view(np.int64)))
-                yield pa.record_batch([part.column(0).cast(pa.int64()), part.column(1), lists], names=["doc_id", "node", "signatures"])
+                yield pa.record_batch([part.column(0).cast(pa.int64()), part.column(1), pa.array(size, pa.int64()), lists], names=["doc_id", "node", "size", "signatures"])
 
-    return with_node(docs).where("node is not null").mapInArrow(run, "doc_id long, node binary, signatures array<long>")
+    return with_node(docs).where("node is not null").mapInArrow(run, "doc_id long, node binary, size long, signatures array<long>")
 
 
 def texts_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:
@@ -208,28 +274,28 @@ def classify(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
 
     ``chosen`` is true for one node of each class: the one that has the class's least doc_id.
     """
-    seen = settle(sketch(docs).groupBy("node", "doc_id").agg(F.first("signatures").alias("signatures"), F.count(F.lit(1)).alias("n_rows")))
+    seen = settle(sketch(docs).groupBy("node", "doc_id").agg(F.first("size").alias("size"), F.first("signatures").alias("signatures"), F.count(F.lit(1)).alias("n_rows")))
     low = F.min(F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id"), F.col("n_rows"))).alias("low")
-    texts = settle(seen.groupBy("node").agg(low, F.first("signatures").alias("signatures")).select("node", F.col("low.doc_id").alias("least"), F.col("low.n_rows").alias("n_least"), "signatures"))
-    buckets = texts.select("node", F.posexplode("signatures").alias("band", "signature")).select("node", F.xxhash64("band", "signature").alias("bucket"))
+    texts = settle(seen.groupBy("node").agg(low, F.first("size").alias("size"), F.first("signatures").alias("signatures")).select("node", F.col("low.doc_id").alias("least"), F.col("low.n_rows").alias("n_least"), "size", "signatures"))
+    buckets = texts.select("node", "size", F.posexplode("signatures").alias("band", "signature")).select("node", "size", F.xxhash64("band", "signature").alias("bucket"))
     shared = buckets.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    members = settle(buckets.join(shared, "bucket").select("bucket", "node", "n"))
+    members = settle(buckets.join(shared, "bucket").select("bucket", "node", "size", "n"))
     classes, tried, links, wanted = None, None, None, None
     for turn in range(MOST_ROUNDS):
         if classes is None:
             now = members.withColumn("component", F.col("node"))
         else:
-            now = members.join(classes, "node", "left").select("bucket", "node", "n", F.coalesce("component", "node").alias("component"))
+            now = members.join(classes, "node", "left").select("bucket", "node", "size", "n", F.coalesce("component", "node").alias("component"))
             # Buckets whose texts are one class are done.
             apart = now.groupBy("bucket").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x != y").select("bucket")
             now = settle(now.join(apart, "bucket"))
         rank = F.xxhash64("node", F.lit(turn)) if turn == 0 else F.xxhash64("node", "bucket", F.lit(turn))
-        pivots = now.groupBy("bucket").agg(F.min(F.struct(rank.alias("rank"), F.col("node").alias("pivot"), F.col("component").alias("home"))).alias("p"))
-        pairs = now.join(settle(pivots), "bucket").where("component != p.home").select(F.col("node").alias("a"), F.col("p.pivot").alias("b"))
+        pivots = now.groupBy("bucket").agg(F.min(F.struct(rank.alias("rank"), F.col("node").alias("pivot"), F.col("component").alias("home"), F.col("size").alias("length"))).alias("p"))
+        pairs = now.join(settle(pivots), "bucket").where("component != p.home").where(alike("size", "p.length")).select(F.col("node").alias("a"), F.col("p.pivot").alias("b"))
         if turn:
             few = now.where(F.col("n") <= ALL_PAIRS)
-            other = few.select("bucket", F.col("node").alias("b"), F.col("component").alias("home"))
-            pairs = pairs.union(few.join(other, "bucket").where("component != home").select(F.col("node").alias("a"), "b"))
+            other = few.select("bucket", F.col("node").alias("b"), F.col("component").alias("home"), F.col("size").alias("length"))
+            pairs = pairs.union(few.join(other, "bucket").where("component != home").where(alike("size", "length")).select(F.col("node").alias("a"), "b"))
         pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         pairs = settle(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"))
         if pairs.isEmpty():
