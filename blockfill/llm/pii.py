@@ -227,7 +227,7 @@ def redacted(docs: DataFrame, columns: tuple[str, ...]) -> DataFrame:
     The classifier is trained in one narrow pass; the texts are then rewritten where they are, without a join.
     """
     base = pick(docs, *columns)
-    decision = classifier(settle(spans(base.select(F.lit(None).alias("doc_id"), "text")).where("size(candidates) > 0")))
+    decision = classifier(settle(spans(base.select(F.lit(None).cast("long").alias("doc_id"), "text")).select("candidates")))
     packed = base.select(F.struct(*columns).alias("doc_id"), "text")
     found = spans(packed).select(F.col("doc_id").alias("row"), F.array_sort(F.concat("base", _added(decision))).alias("all"))
     # Spans that start before the end of those before them are dropped from cutting: the furthest end counts.

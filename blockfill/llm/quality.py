@@ -212,7 +212,11 @@ def filtered(docs: DataFrame, labels: DataFrame, alpha: float = 0.05, delta: flo
     joined with its verdict and repeated or null ids are no problem.
     """
     cutoffs = certify(settle(features(docs)), labels, alpha, delta)
-    return with_features(docs).where(verdict(cutoffs)).select(*[F.col(f"doc_id.{c}").alias(c) for c in docs.columns])
+    measured = with_features(docs)
+    numbers = [c for c in measured.columns if c != "doc_id"]
+    # A generator stands between the features and the filter: pushed down, the filter would compute each feature again for every mention.
+    measured = measured.select("doc_id", F.inline(F.array(F.struct(*numbers))))
+    return measured.where(verdict(cutoffs)).select(*[F.col(f"doc_id.{c}").alias(c) for c in docs.columns])
 
 
 def with_features(docs: DataFrame) -> DataFrame:
