@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
+import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -39,6 +41,60 @@ def settle(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def release(spark: SparkSession) -> None:
+    """Lets Spark's cleaner remove shuffle and checkpoint files of tables that nothing refers to any more.
+
+    The cleaner acts when the driver's JVM collects garbage, which a driver with little to do may put off for long.
+    """
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
+def store(df: DataFrame) -> tuple[DataFrame, str]:
+    """As ``settle``, but compressed columns in the shared folder; the caller removes the folder by ``forget`` when it has served."""
+    path = f"{checkpoint_folder(df.sparkSession)}/stored-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path), path
+
+
+def forget(spark: SparkSession, *paths: str) -> None:
+    jvm = spark.sparkContext._jvm
+    for path in paths:
+        at = jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def bitmap(spots: DataFrame, bits: int) -> np.ndarray:
+    """A bitmap of the values of ``spots(spot)``, numbers from 0 to ``bits - 1``: bits / 8 bytes on the driver whatever the rows."""
+    at = spots.select((F.col("spot") + 1).alias("spot"))  # Spark numbers a bitmap's places from 1
+    rows = at.groupBy(F.bitmap_bucket_number("spot").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("spot")).alias("bits")).toLocalIterator()
+    have = np.zeros(bits // 8, np.uint8)
+    for r in rows:
+        lo = (r["bucket"] - 1) * 4096
+        have[lo : lo + 4096] |= np.frombuffer(bytes(r["bits"]), np.uint8)
+    return have
+
+
+def wanted_texts(texts: DataFrame, keys: DataFrame, bits: int = 1 << 24) -> DataFrame:
+    """(key, text), once each, for the wanted keys.
+
+    A bitmap of fixed size (2 MB) of the keys' hashes thins the texts before they are shuffled; the join is exact.
+    """
+    spot = F.pmod(F.xxhash64("key"), F.lit(bits))
+    shared = texts.sparkSession.sparkContext.broadcast(bitmap(keys.select(spot.alias("spot")), bits))
+
+    def run(batches):
+        have = shared.value
+        for batch in batches:
+            s = np.asarray(batch.column(2)).astype(np.int64)
+            on = (have[s >> 3] >> (s & 7).astype(np.uint8)) & 1
+            yield batch.select(["key", "text"]).filter(pa.array(on.astype(bool)))
+
+    base = texts.select("key", "text", spot.alias("spot"))
+    thin = base.mapInArrow(run, base.drop("spot").schema)
+    return thin.join(keys, "key", "left_semi").groupBy("key").agg(F.first("text").alias("text"))
+
+
 def checkpoint_folder(spark: SparkSession) -> str:
     sc = spark.sparkContext
     if not sc.getCheckpointDir():

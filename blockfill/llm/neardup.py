@@ -23,11 +23,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import flat, mix, pick, settle, shingles, slices, words
+from .common import flat, mix, pick, release, settle, shingles, slices, wanted_texts, words
 from .graph import components
 
-WIDTH, BANDS, KEEP, LEAST, ALL_PAIRS, MOST_ROUNDS, BAND = 5, 16, 2, 0.8, 24, 6, 256
-FILTER_BITS = 1 << 24
+WIDTH, BANDS, KEEP, LEAST, ALL_PAIRS, MOST_ROUNDS, BAND = 5, 12, 2, 0.8, 24, 6, 256
 
 
 def sketches(body: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -245,28 +244,8 @@ def sketch(docs: DataFrame) -> DataFrame:
 
 
 def texts_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """(node, text), once each, of the wanted nodes.
-
-    A bitmap of fixed size (2 MB) of the wanted nodes' hashes thins the texts before they are shuffled; the join is exact.
-    """
-    spark = docs.sparkSession
-    spot = F.pmod(F.xxhash64("node"), F.lit(FILTER_BITS)) + 1  # Spark numbers a bitmap's places from 1
-    rows = nodes.select(spot.alias("spot")).groupBy(F.bitmap_bucket_number("spot").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("spot")).alias("bits")).collect()
-    have = np.zeros(FILTER_BITS // 8, np.uint8)
-    for r in rows:
-        lo = (r["bucket"] - 1) * 4096
-        have[lo : lo + 4096] |= np.frombuffer(bytes(r["bits"]), np.uint8)
-    shared = spark.sparkContext.broadcast(have)
-
-    def run(batches):
-        bits = shared.value
-        for batch in batches:
-            s = np.asarray(batch.column(2)).astype(np.int64) - 1
-            on = (bits[s >> 3] >> (s & 7).astype(np.uint8)) & 1
-            yield pa.record_batch([batch.column(0), batch.column(1)], names=["node", "text"]).filter(pa.array(on.astype(bool)))
-
-    thin = with_node(docs).where("node is not null").select("node", "text", spot.alias("spot")).mapInArrow(run, "node binary, text string")
-    return thin.join(nodes.select("node"), "node", "left_semi").groupBy("node").agg(F.first("text").alias("text"))
+    """(node, text), once each, of the wanted nodes."""
+    return wanted_texts(with_node(docs).where("node is not null").select(F.col("node").alias("key"), "text"), nodes.select(F.col("node").alias("key"))).withColumnRenamed("key", "node")
 
 
 def classify(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -308,8 +287,12 @@ def classify(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
         links = good if links is None else settle(links.union(good))
         if turn and good.isEmpty():
             break
+        now = pivots = pairs = ends = found = sided = good = few = other = apart = None
+        release(docs.sparkSession)
         if not links.isEmpty():
-            classes = settle(components(links))
+            classes = settle(components(links, rough=True))
+    if classes is not None:
+        classes = settle(components(links))
     if classes is None:
         classes, degree = texts.select("node", F.col("node").alias("component")).limit(0), texts.select("node", F.lit(0).cast("long").alias("n_links")).limit(0)
     else:

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import flat, mix, pick, settle, shingles, slices, words
+from .common import bitmap, flat, forget, mix, pick, release, settle, shingles, slices, store, wanted_texts, words
 
 WIDTH, WORDS, HASHES, ENOUGH = 5, 50, 4, 2
 LEAST = WORDS - WIDTH + 1
@@ -75,8 +75,8 @@ def compact_windows(value: np.ndarray, first: np.ndarray, seed: int, least: int
 
 
 def _windows(docs: DataFrame, bits=None) -> DataFrame:
-    """(key, f, doc, c, l, r); with a broadcast bitmap only windows whose key is marked there."""
-    names = ["key", "f", "doc", "c", "l", "r"]
+    """(key, f, doc, c); with a broadcast bitmap only windows whose key is marked there."""
+    names = ["key", "f", "doc", "c"]
 
     def run(batches):
         marks = bits.value if bits is not None else None
@@ -85,29 +85,18 @@ def _windows(docs: DataFrame, bits=None) -> DataFrame:
                 ids = batch.column(0).slice(a, b - a).to_numpy(zero_copy_only=False).astype(np.int64)
                 value, first = shingles_by_row(*flat(batch.column(1).slice(a, b - a)))
                 for f in range(HASHES):
-                    row, key, c, left, right = compact_windows(value, first, f)
+                    row, key, c, _, _ = compact_windows(value, first, f)
                     if marks is not None:
                         spot = (key >> np.uint64(38)).astype(np.int64)
                         on = (marks[spot >> 3] >> (spot & 7).astype(np.uint8)) & 1 == 1
-                        row, key, c, left, right = row[on], key[on], c[on], left[on], right[on]
+                        row, key, c = row[on], key[on], c[on]
                     if len(row):
                         yield pa.record_batch(
-                            [pa.array(key.view(np.int64)), pa.array(np.full(len(row), f, np.int32)), pa.array(ids[row]), pa.array(c.astype(np.int32)), pa.array(left.astype(np.int32)), pa.array(right.astype(np.int32))],
+                            [pa.array(key.view(np.int64)), pa.array(np.full(len(row), f, np.int32)), pa.array(ids[row]), pa.array(c.astype(np.int32))],
                             names=names,
                         )
 
-    return docs.mapInArrow(run, "key long, f int, doc long, c int, l int, r int")
-
-
-def _bitmap(keys: DataFrame):
-    """Marks the top 26 bits of every key: 8 MB whatever the number of keys."""
-    spot = F.shiftrightunsigned("key", 38).alias("spot")
-    rows = keys.select((spot + 1).alias("spot")).groupBy(F.bitmap_bucket_number("spot").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("spot")).alias("bits")).toLocalIterator()
-    have = np.zeros(FILTER_BITS // 8, np.uint8)
-    for r in rows:
-        lo = (r["bucket"] - 1) * 4096
-        have[lo : lo + 4096] |= np.frombuffer(bytes(r["bits"]), np.uint8)
-    return keys.sparkSession.sparkContext.broadcast(have)
+    return docs.mapInArrow(run, "key long, f int, doc long, c int")
 
 
 def stretches(a: np.ndarray, b: np.ndarray, seeds: list[tuple[int, int]]) -> list[tuple[int, int, int, int]]:
@@ -166,17 +155,24 @@ def _compare(pairs: DataFrame) -> DataFrame:
 def repeated_passages(docs: DataFrame) -> DataFrame:
     """doc_id, start, end (words, end exclusive), other_id: merged stretches that a different document has as well, and the least such document found."""
     base = pick(docs, "doc_id", "text").where("doc_id is not null and text is not null").withColumn("doc_id", F.col("doc_id").cast("long"))
-    counts = _windows(base).groupBy("key").agg(F.min("doc").alias("lo"), F.max("doc").alias("hi")).where("lo < hi")
-    keys = settle(counts)
-    members = settle(_windows(base, _bitmap(keys)).join(keys, "key"))
-    # Where the least and the greatest document of a key have it.
-    homes = members.where("doc = lo or doc = hi").groupBy("key", "doc").agg(F.min("c").alias("d")).select("key", F.col("doc").alias("b"), "d")
-    seeds = members.select("key", "f", F.col("doc").alias("a"), "c", F.explode(F.array("lo", "hi")).alias("b")).where("a != b")
-    linked = seeds.join(settle(homes), ["key", "b"])
-    pairs = linked.groupBy("a", "b").agg(F.countDistinct("f").alias("hashes"), F.collect_set(F.struct("c", "d")).alias("seeds")).where(F.col("hashes") >= ENOUGH).drop("hashes")
+    spark = docs.sparkSession
+    shared = _windows(base).groupBy("key").agg(F.min("doc").alias("lo"), F.max("doc").alias("hi")).where("lo < hi")
+    marks = spark.sparkContext.broadcast(bitmap(shared.select(F.shiftrightunsigned("key", 38).alias("spot")), FILTER_BITS))
+    del shared
+    release(spark)
+    members, members_at = store(_windows(base, marks))
+    # The least and the greatest document of a key, and where they have it; keys of one document end here.
+    place = F.struct("doc", "c")
+    homes, homes_at = store(members.groupBy("key").agg(F.min(place).alias("lo"), F.max(place).alias("hi")).where("lo.doc < hi.doc"))
+    linked = members.join(homes, "key").select("f", F.col("doc").alias("a"), "c", F.explode(F.array("lo", "hi")).alias("h")).where("a != h.doc")
+    linked = linked.select("f", "a", F.col("h.doc").alias("b"), F.struct("c", F.col("h.c").alias("d")).alias("seed"))
+    pairs = linked.groupBy("a", "b").agg(F.collect_set("f").alias("f"), F.collect_set("seed").alias("seeds")).where(F.size("f") >= ENOUGH).drop("f")
     pairs = settle(pairs)
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc")).distinct()
-    texts = settle(base.join(wanted, base.doc_id == wanted.doc, "left_semi").groupBy("doc_id").agg(F.min("text").alias("text")))
+    forget(spark, members_at, homes_at)
+    del members, homes, linked
+    release(spark)
+    wanted = pairs.select(F.explode(F.array("a", "b")).alias("key")).distinct()
+    texts = settle(wanted_texts(base.select(F.col("doc_id").alias("key"), "text"), wanted)).withColumnRenamed("key", "doc_id")
     sided = pairs.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
     found = _compare(sided).groupBy("doc", "start", "end").agg(F.min("other").alias("other"))
     order = Window.partitionBy("doc").orderBy("start", "end")
