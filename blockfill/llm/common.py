@@ -67,7 +67,7 @@ def forget(spark: SparkSession, *paths: str) -> None:
 def bitmap(spots: DataFrame, bits: int) -> np.ndarray:
     """A bitmap of the values of ``spots(spot)``, numbers from 0 to ``bits - 1``: bits / 8 bytes on the driver whatever the rows."""
     at = spots.select((F.col("spot") + 1).alias("spot"))  # Spark numbers a bitmap's places from 1
-    rows = at.groupBy(F.bitmap_bucket_number("spot").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("spot")).alias("bits")).toLocalIterator()
+    rows = at.groupBy(F.bitmap_bucket_number("spot").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("spot")).alias("bits")).collect()
     have = np.zeros(bits // 8, np.uint8)
     for r in rows:
         lo = (r["bucket"] - 1) * 4096

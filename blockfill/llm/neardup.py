@@ -5,8 +5,8 @@ hash functions the ``KEEP`` labelled shingles of least hash are taken *in their
 hash is one signature. Two texts share a signature only if they share those shingles in the same order, so the sketch answers to
 edit similarity rather than to sets alone. Signatures are buckets.
 
-Within a bucket no pairs are listed: each text is compared with the bucket's pivot, then, in later rounds, the
-classes that are still apart meet new pivots (buckets of at most ``ALL_PAIRS`` texts meet in full), until a round joins
+Within a bucket no pairs are listed: each text is compared with the bucket's pivot (first the text that shares most buckets with
+others), then, in later rounds, the classes that are still apart meet new pivots (buckets of at most ``ALL_PAIRS`` texts meet in full), until a round joins
 nothing. A pair counts if its banded word alignment preserves so many shingles that shared / (all - shared) is
 at least 0.8. Classes are the connected components of these links.
 
@@ -259,16 +259,20 @@ def classify(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     buckets = texts.select("node", "size", F.posexplode("signatures").alias("band", "signature")).select("node", "size", F.xxhash64("band", "signature").alias("bucket"))
     shared = buckets.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     members = settle(buckets.join(shared, "bucket").select("bucket", "node", "size", "n"))
+    # The text that a family of copies comes from shares more signatures with them than they do with each other, so
+    # the text with the most bucket company is the first pivot.
+    company = members.groupBy("node").agg(F.sum("n").alias("company"))
+    members = settle(members.join(company, "node"))
     classes, tried, links, wanted = None, None, None, None
     for turn in range(MOST_ROUNDS):
         if classes is None:
             now = members.withColumn("component", F.col("node"))
         else:
-            now = members.join(classes, "node", "left").select("bucket", "node", "size", "n", F.coalesce("component", "node").alias("component"))
+            now = members.join(classes, "node", "left").select("bucket", "node", "size", "n", "company", F.coalesce("component", "node").alias("component"))
             # Buckets whose texts are one class are done.
             apart = now.groupBy("bucket").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x != y").select("bucket")
             now = settle(now.join(apart, "bucket"))
-        rank = F.xxhash64("node", F.lit(turn)) if turn == 0 else F.xxhash64("node", "bucket", F.lit(turn))
+        rank = F.struct(-F.col("company"), "node") if turn == 0 else F.struct(F.xxhash64("node", "bucket", F.lit(turn)), "node")
         pivots = now.groupBy("bucket").agg(F.min(F.struct(rank.alias("rank"), F.col("node").alias("pivot"), F.col("component").alias("home"), F.col("size").alias("length"))).alias("p"))
         pairs = now.join(settle(pivots), "bucket").where("component != p.home").where(alike("size", "p.length")).select(F.col("node").alias("a"), F.col("p.pivot").alias("b"))
         if turn:

@@ -8,7 +8,7 @@ not built: the nodes are the runs of equal sliding minima, found by array operat
 1. Keys (hash function, least hash) that windows of two documents or more share are found by an aggregate that combines before the
    shuffle, so a passage in a third of all documents is no hot group.
 2. Only windows whose key may be shared (a bitmap of fixed size thins them, a join decides) are kept; each is linked with the
-   least and the greatest document of its key, never with all others.
+   least document of its key, never with all others; a comparison reports both sides.
 3. Links of two documents in at least ``ENOUGH`` hash functions are candidates. Both texts are compared along each link's
    diagonal: the best stretch through the link in which four of five shingles agree at least is a passage if it has ``WORDS`` words;
    shorter stretches count where neighbours across an insertion join them to that length.
@@ -161,13 +161,12 @@ def repeated_passages(docs: DataFrame) -> DataFrame:
     del shared
     release(spark)
     members, members_at = store(_windows(base, marks))
-    # The least and the greatest document of a key, and where they have it; keys of one document end here.
-    place = F.struct("doc", "c")
-    homes, homes_at = store(members.groupBy("key").agg(F.min(place).alias("lo"), F.max(place).alias("hi")).where("lo.doc < hi.doc"))
-    linked = members.join(homes, "key").select("f", F.col("doc").alias("a"), "c", F.explode(F.array("lo", "hi")).alias("h")).where("a != h.doc")
-    linked = linked.select("f", "a", F.col("h.doc").alias("b"), F.struct("c", F.col("h.c").alias("d")).alias("seed"))
+    # The least document of a key, and where it has it; keys of one document end here.
+    homes, homes_at = store(members.groupBy("key").agg(F.min(F.struct("doc", "c")).alias("lo"), F.max("doc").alias("hi")).where("lo.doc < hi"))
+    linked = members.join(homes, "key").where("doc != lo.doc").select("f", F.col("doc").alias("a"), F.col("lo.doc").alias("b"), F.struct("c", F.col("lo.c").alias("d")).alias("seed"))
     pairs = linked.groupBy("a", "b").agg(F.collect_set("f").alias("f"), F.collect_set("seed").alias("seeds")).where(F.size("f") >= ENOUGH).drop("f")
     pairs = settle(pairs)
+    release(spark)
     forget(spark, members_at, homes_at)
     del members, homes, linked
     release(spark)
