@@ -36,16 +36,21 @@ def _sales(spark, sf):
 
 
 SALES = "orders join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey"
-TOTAL = [F.round(F.sum("o_totalprice"), 0).alias("total"), F.count(F.lit(1)).alias("n")]
+
+
+def _totals():
+    return [F.round(F.sum("o_totalprice"), 0).alias("total"), F.count(F.lit(1)).alias("n")]
+
+
 SUMS = "round(sum(o_totalprice), 0) as total, count(*) as n"
 
-query("rollup_sales", f"select r_name, n_name, {SUMS} from {SALES} group by rollup (r_name, n_name)")(lambda spark, sf: _sales(spark, sf).rollup("r_name", "n_name").agg(*TOTAL))
-query("cube_sales", f"select r_name, c_mktsegment, {SUMS} from {SALES} group by cube (r_name, c_mktsegment)")(lambda spark, sf: _sales(spark, sf).cube("r_name", "c_mktsegment").agg(*TOTAL))
+query("rollup_sales", f"select r_name, n_name, {SUMS} from {SALES} group by rollup (r_name, n_name)")(lambda spark, sf: _sales(spark, sf).rollup("r_name", "n_name").agg(*_totals()))
+query("cube_sales", f"select r_name, c_mktsegment, {SUMS} from {SALES} group by cube (r_name, c_mktsegment)")(lambda spark, sf: _sales(spark, sf).cube("r_name", "c_mktsegment").agg(*_totals()))
 
 
 @query("grouping_sets_sales", f"select r_name, c_mktsegment, {SUMS} from {SALES} group by grouping sets ((r_name), (c_mktsegment), ())")
 def grouping_sets(spark, sf):
-    return _sales(spark, sf).groupingSets([["r_name"], ["c_mktsegment"], []], "r_name", "c_mktsegment").agg(*TOTAL)
+    return _sales(spark, sf).groupingSets([["r_name"], ["c_mktsegment"], []], "r_name", "c_mktsegment").agg(*_totals())
 
 
 SEGMENTS = ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")
