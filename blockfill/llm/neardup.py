@@ -6,8 +6,8 @@ hash is one signature. Two texts share a signature only if they share those shin
 edit similarity rather than to sets alone. Signatures are buckets.
 
 Within a bucket no pairs are listed: each text is compared with the bucket's pivot (first the text that shares most buckets with
-others), then, in later rounds, the classes that are still apart meet new pivots (buckets of at most ``ALL_PAIRS`` texts meet in full), until a round joins
-nothing. A pair counts if its banded word alignment preserves so many shingles that shared / (all - shared) is
+others), then the classes that are still apart meet in full in buckets of at most ``ALL_PAIRS`` texts, and new pivots in larger ones, until a round joins
+nothing or after ``MOST_ROUNDS``. (So in a larger family of copies two texts that are both unlike every pivot may stay apart.) A pair counts if its banded word alignment preserves so many shingles that shared / (all - shared) is
 at least 0.8. Classes are the connected components of these links.
 
 Exact copies are one text (by md5) throughout. Null texts are classes of their own; texts with fewer than five words have no
@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from .common import flat, mix, pick, release, settle, shingles, slices, wanted_texts, words
 from .graph import components
 
-WIDTH, BANDS, KEEP, LEAST, ALL_PAIRS, MOST_ROUNDS, BAND = 5, 12, 2, 0.8, 24, 6, 256
+WIDTH, BANDS, KEEP, LEAST, ALL_PAIRS, MOST_ROUNDS, BAND = 5, 12, 2, 0.8, 24, 3, 256
 
 
 def sketches(body: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -272,7 +272,7 @@ def classify(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
             # Buckets whose texts are one class are done.
             apart = now.groupBy("bucket").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x != y").select("bucket")
             now = settle(now.join(apart, "bucket"))
-        rank = F.struct(-F.col("company"), "node") if turn == 0 else F.struct(F.xxhash64("node", "bucket", F.lit(turn)), "node")
+        rank = F.struct(-F.col("company"), "node") if turn == 0 else F.struct(F.xxhash64("node", F.lit(turn)), "node")
         pivots = now.groupBy("bucket").agg(F.min(F.struct(rank.alias("rank"), F.col("node").alias("pivot"), F.col("component").alias("home"), F.col("size").alias("length"))).alias("p"))
         pairs = now.join(settle(pivots), "bucket").where("component != p.home").where(alike("size", "p.length")).select(F.col("node").alias("a"), F.col("p.pivot").alias("b"))
         if turn:
