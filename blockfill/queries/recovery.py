@@ -135,7 +135,7 @@ _NEAR = (
 )
 
 
-def _fill_sql(panel: str, how: str, x: str = "i", table: str = "p", digits: int = 4, out: str | None = None) -> str:
+def _fill_sql(panel: str, how: str, x: str = "i", table: str = "p", digits: int = 8, out: str | None = None) -> str:
     rule = {
         "linear": "coalesce(v, v0 + (v1 - v0) * (x - x0) / (x1 - x0), v0, v1, 0)",
         "locf": "coalesce(v, v0)",
@@ -145,11 +145,11 @@ def _fill_sql(panel: str, how: str, x: str = "i", table: str = "p", digits: int
     return f"with {panel}, {q}{_NEAR.format(x='xk')}, r as (select *, {rule} as filled from w) " + (out or f"select strftime(ts, '%Y-%m-%d %H:%M') as t, s, round(filled, {digits}) as v from r")
 
 
-query("interpolate_linear_position", _fill_sql(EVENT, "linear"))(lambda spark, sf: shown(interpolate.linear(panels.event_hourly(spark, sf))))
-query("interpolate_linear_time", _fill_sql(KIND, "linear", "e"))(lambda spark, sf: shown(interpolate.linear(panels.type_daily(spark, sf), by="time")))
-query("interpolate_linear_chunked", _fill_sql(KIND, "linear"))(lambda spark, sf: shown(interpolate.linear(panels.type_daily(spark, sf), chunks=9)))
-query("fill_locf", _fill_sql(EVENT, "locf"))(lambda spark, sf: shown(interpolate.locf(panels.event_hourly(spark, sf))))
-query("fill_nearest", _fill_sql(EVENT, "nearest"))(lambda spark, sf: shown(interpolate.nearest(panels.event_hourly(spark, sf))))
+query("interpolate_linear_position", _fill_sql(EVENT, "linear"))(lambda spark, sf: shown(interpolate.linear(panels.event_hourly(spark, sf)), 8))
+query("interpolate_linear_time", _fill_sql(KIND, "linear", "e"))(lambda spark, sf: shown(interpolate.linear(panels.type_daily(spark, sf), by="time"), 8))
+query("interpolate_linear_chunked", _fill_sql(KIND, "linear"))(lambda spark, sf: shown(interpolate.linear(panels.type_daily(spark, sf), chunks=9), 8))
+query("fill_locf", _fill_sql(EVENT, "locf"))(lambda spark, sf: shown(interpolate.locf(panels.event_hourly(spark, sf)), 8))
+query("fill_nearest", _fill_sql(EVENT, "nearest"))(lambda spark, sf: shown(interpolate.nearest(panels.event_hourly(spark, sf)), 8))
 query("fill_mean", f"with {EVENT}, r as (select ts, s, coalesce(v, avg(v) over (partition by s)) as v from p) select strftime(ts, '%Y-%m-%d %H:%M') as t, s, round(v, 4) as v from r")(lambda spark, sf: shown(interpolate.mean(panels.event_hourly(spark, sf))))
 
 
@@ -252,7 +252,7 @@ def sign_pass_2(spark, sf):
     return s.select(*[F.round(c, 3).alias(c) for c in p.cols], F.round(value, 3).alias("value"))
 
 
-@query("cd_component_1", _sign_passes(4) + f", n as (select *, sqrt({' + '.join(f'pow(s{i}, 2)' for i in range(6))}) as r from s4) select {', '.join(f'round(s{i} / r, 6) as r{i}' for i in range(6))} from n")
+@query("cd_component_1", _sign_passes(4) + f", nn as (select *, sqrt({' + '.join(f'pow(s{i}, 2)' for i in range(6))}) as r from s4) select {', '.join(f'round(s{i} / r, 6) as r{i}' for i in range(6))} from nn")
 def cd_component_1(spark, sf):
     p = _centre(_six(spark, sf))
     df = settle(p.df)
@@ -329,7 +329,7 @@ def cd_truncated(spark, sf):
 def _rank1_sql() -> str:
     """Three series, rank 1, two rounds, one batch sign pass a round, unrolled."""
     cols = ("a", "b", "c")
-    sql = _fill_sql(_holed_sql(0.2, "half"), "linear", table="h", out="")
+    sql = _fill_sql(_holed_sql(0.2, "half"), "linear", table="h", out=" ")
     sql = sql.rstrip() + (
         ", st as (select s, avg(v) as mu, stddev_samp(v) as sd from r where s in ('s0', 's1', 's2') group by s), "
         "y0 as (select ts, " + ", ".join(f"max(case when r.s = 's{i}' then (filled - mu) / sd end) as {c}, bool_or(r.s = 's{i}' and v is null) as m{c}" for i, c in enumerate(cols)) + " from r join st using (s) group by ts)"
@@ -436,7 +436,7 @@ def export_roundtrip(spark, sf):
 
     p = panels.event_hourly(spark, sf)
     got = baselines.export_roundtrip(p, work)
-    return shown(got.with_df(got.df.withColumn("ts", F.col("ts").cast("timestamp_ntz"))))
+    return shown(got.with_df(got.df.withColumn("ts", F.col("ts").cast("timestamp_ntz"))), 8)
 
 
 @query("rmse_all_methods")

@@ -199,7 +199,7 @@ def scalar_strings(spark, sf):
     return table(spark, sf, "part").select("p_partkey", F.upper("p_name").alias("u"), F.split_part("p_brand", F.lit("#"), F.lit(2)).alias("b"), F.regexp_extract("p_brand", "([0-9]+)", 1).alias("digits"), F.length("p_name").cast("long").alias("n"))
 
 
-@query("array_hofs", "select vec_id, round(list_sum(list_transform(embedding, lambda x: cast(x as double) * cast(x as double))), 5) as norm2, round(list_max(embedding), 5) as hi, round(cast(embedding[1] as double) + 2 * cast(embedding[2] as double), 5) as dot from embeddings")
+@query("array_hofs", "select vec_id, round(list_sum(list_transform(embedding, lambda x: cast(x as double) * cast(x as double))), 5) as norm2, round(cast(list_max(embedding) as double), 5) as hi, round(cast(embedding[1] as double) + 2 * cast(embedding[2] as double), 5) as dot from embeddings")
 def array_hofs(spark, sf):
     e = F.col("embedding").cast("array<double>")
     return table(spark, sf, "embeddings").select("vec_id", F.round(F.aggregate(F.transform(e, lambda x: x * x), F.lit(0.0), lambda a, x: a + x), 5).alias("norm2"), F.round(F.array_max(F.col("embedding")).cast("double"), 5).alias("hi"), F.round(row_dot(F.slice(e, 1, 2), (1, 2)), 5).alias("dot"))
