@@ -102,7 +102,7 @@ def checkpoint_folder(spark: SparkSession) -> str:
     return sc.getCheckpointDir()
 
 
-def slices(column: pa.Array, most_bytes: int = 1 << 20, most_rows: int = 2048):
+def slices(column: pa.Array, most_bytes: int = 1 << 18, most_rows: int = 512):
     """(start, stop) row ranges of a string array that hold about ``most_bytes`` each, one row at least."""
     ends = np.frombuffer(column.buffers()[1], dtype=np.int32 if pa.types.is_string(column.type) else np.int64)
     ends = ends[column.offset : column.offset + len(column) + 1].astype(np.int64)

@@ -207,7 +207,7 @@ def verify(pairs: DataFrame, least: float = LEAST) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            for x, y in slices(batch.column(2), 2 << 20, 32):
+            for x, y in slices(batch.column(2), 1 << 18, 32):
                 part = batch.slice(x, y - x)
                 ca, _, _, ra = words(*flat(part.column(2)))
                 cb, _, _, rb = words(*flat(part.column(3)))

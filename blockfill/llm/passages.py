@@ -136,7 +136,7 @@ def _compare(pairs: DataFrame) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            for x, y in slices(batch.column(3), 2 << 20, 32):
+            for x, y in slices(batch.column(3), 1 << 18, 32):
                 part = batch.slice(x, y - x)
                 sa, fa = shingles_by_row(*flat(part.column(3)))
                 sb, fb = shingles_by_row(*flat(part.column(4)))
