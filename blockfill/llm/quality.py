@@ -120,10 +120,9 @@ class Cutoffs:
 
 
 def level_columns(rules=None):
-    """For each rule, how many of its cutoffs the text reaches (cutoffs fall, so level j reaches the first... counted)."""
+    """For each rule, its level: the place of the mildest cutoff that the score reaches, or the number of cutoffs if it reaches none."""
     out = []
     for name, (ratio, cuts) in (rules or RULES).items():
-        # Level: the number of cutoffs NOT reached by the score, counted from the mildest; len(cuts) if none is reached.
         level = F.lit(len(cuts))
         for j in range(len(cuts) - 1, -1, -1):
             level = F.when(F.expr(ratio) >= F.lit(cuts[j]), F.lit(j)).otherwise(level)
@@ -222,3 +221,47 @@ def filtered(docs: DataFrame, labels: DataFrame, alpha: float = 0.05, delta: flo
 def with_features(docs: DataFrame) -> DataFrame:
     packed = docs.select(F.struct(*docs.columns).alias("row"), "text", "lang")
     return features(packed, "row")
+
+
+def _sql() -> str:
+    """The whole query in DuckDB's SQL: features, exact binomial tests over the labelled rows, cutoffs, verdicts. (Pooling of strata
+    with under 1/256 of the labels is left out; no given language is that rare.)"""
+    space = r"\x20\x09-\x0D"
+    cuts = ", ".join(f"('{name}', {list(cut)})" for name, (_, cut) in RULES.items())
+    score = "case rule " + " ".join(f"when '{name}' then {ratio}" for name, (ratio, _) in RULES.items()) + " end"
+    share, tests = 0.05 / len(RULES), len(RULES)
+    return f"""
+with w as (
+  select doc_id, lang as stratum, coalesce(text, '') as text, regexp_extract_all(coalesce(text, ''), '[^{space}]+') as words,
+         list_filter(string_split(coalesce(text, ''), chr(10)), lambda x: regexp_matches(x, '[^{space}]')) as rows_ from documents
+), g as (
+  select doc_id, i, list_slice(words, i, i + 4) as gram from (select doc_id, words, unnest(range(1, len(words) - 3)) as i from w)
+), c as (
+  select doc_id, i, count(*) over (partition by doc_id, gram) as n from g
+), rep as (
+  select doc_id, sum(least(5, coalesce(nxt - i, 5))) as n from (select doc_id, i, lead(i) over (partition by doc_id order by i) as nxt from c where n > 1) group by 1
+), f as (
+  select w.doc_id, stratum, cast(len(words) as bigint) as n_words, cast(length(array_to_string(words, '')) as bigint) as word_chars,
+         cast(length(text) - length(regexp_replace(text, '[#*$%&|<>]', '', 'g')) as bigint) as n_symbols,
+         cast(length(text) - length(regexp_replace(text, '\\p{{Lu}}', '', 'g')) as bigint) as n_upper, cast(len(rows_) as bigint) as n_lines,
+         cast(len(rows_) - len(list_distinct(rows_)) as bigint) as n_dup_lines, cast(coalesce(rep.n, 0) as bigint) as n_repeat_words from w left join rep on rep.doc_id = w.doc_id
+), b as (select *, n_words < 10 or 100 * n_repeat_words > 20 * n_words as base_failed from f),
+r(rule, cuts) as (values {cuts}),
+l as (select doc_id, min(quality) > 0 as good from labels where doc_id is not null and quality is not null group by 1),
+s as (select stratum, rule, cuts, good, len(list_filter(cuts, lambda z: z > ({score}))) as level from b join l on l.doc_id = b.doc_id cross join r where not base_failed),
+m as (select {tests} * count(*) as m from (select distinct stratum from s)),
+h as (
+  select stratum, rule, j, cuts[j + 1] as cut, count(*) filter (good) as n, count(*) filter (good and level <= j) as lost, count(*) filter (not good and level <= j) as caught
+  from (select *, unnest(range(0, len(cuts))) as j from s) group by stratum, rule, j, cuts
+), p as (
+  select *, case when lost >= n or lost > n * {share} then 1.0 else list_sum(list_transform(range(0, lost + 1),
+    lambda x: exp(lgamma(n + 1) - lgamma(x + 1) - lgamma(n - x + 1) + x * ln({share}) + (n - x) * ln(1 - {share})))) end as p from h
+), ok as (select *, bool_and(p.p <= 0.05 / m) over (partition by stratum, rule order by j) as certified from p cross join m),
+best as (select stratum, rule, arg_min(cut, j - 1000 * (caught - lost)) as cut from ok where certified and caught > lost group by 1, 2),
+bad as (select distinct doc_id from b join best on b.stratum is not distinct from best.stratum where ({score}) >= best.cut)
+select b.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, not base_failed and bad.doc_id is null as kept
+from b left join bad on bad.doc_id = b.doc_id
+"""
+
+
+OP5_SQL = _sql()

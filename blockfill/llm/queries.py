@@ -17,5 +17,6 @@ QUERIES = {
     "op10_language_id": langid.op10_language_id,
 }
 ORACLES = {
+    "op5_quality_rules": quality.OP5_SQL,
     "op9_url_filter": urlfilter.OP9_SQL,
 }
