@@ -4,11 +4,13 @@ Every benchmark item is covered by overlapping windows of ``WINDOW`` characters.
 within ``EDITS`` edits only if, in one band of neighbouring diagonals (place in the text minus place in the window), they
 share at least ``WINDOW - Q + 1 - Q * EDITS`` q-grams. Steps, each of which can only let too much through:
 
-1. mark the places whose q-gram occurs in some item; keep stretches as long as a region in which enough places are marked;
+1. mark the places whose q-gram occurs in some item; keep stretches as long as a region in which enough places are marked,
+   judged for windows of like length apart, and every place marked by a window that needs fewer than ``SPARSE``;
 2. join the marked places with the items' places and count by window and band, bands overlapping by half;
 3. align text and window inside the band (all candidates at once) and keep those within ``EDITS``.
 
-Items shorter than a window are one window with edits in proportion; those under ``Q`` characters cannot be told from chance and are left out.
+Items shorter than a window are one window with edits in proportion; those under ``SHORTEST`` characters cannot be told from chance and
+are left out. ``Q`` is at most ``WINDOW / EDITS / 2``, so that every window has to share one q-gram at least, however short it is.
 Case is folded (ASCII, Latin-1) and all white space is a space; both keep places.
 
 The items' q-grams are broadcast in blocks of at most ``BLOCK_CHARS`` characters, so what is broadcast has a fixed
@@ -28,7 +30,8 @@ from pyspark.sql import functions as F
 
 from .common import _powers, flat, mix, pick, slices
 
-Q, WINDOW, STEP, EDITS = 10, 96, 48, 6
+Q, WINDOW, STEP, EDITS = 8, 96, 48, 6
+SHORTEST, SPARSE = 10, 9
 BLOCK_CHARS = 8_000_000
 TABLE_BITS = 22
 
@@ -74,7 +77,7 @@ class Index:
         starts, owner, sizes = [], [], []
         for i in range(len(items)):
             n = int(rows[i + 1] - rows[i])
-            if n < Q:
+            if n < SHORTEST:
                 continue
             at = [0] if n <= WINDOW else [*range(0, n - WINDOW, STEP), n - WINDOW]
             starts += [int(rows[i]) + a for a in at]
@@ -100,8 +103,15 @@ class Index:
         self.window, self.place = w[order].astype(np.int32), p[order].astype(np.int16)
         self.hash, self.first = np.unique(h[order], return_index=True)
         self.first = np.append(self.first, len(h))
-        self.table = np.zeros(1 << TABLE_BITS, bool)
+        self.table, self.always = np.zeros(1 << TABLE_BITS, bool), np.zeros(1 << TABLE_BITS, bool)
         self.table[(self.hash >> np.uint64(64 - TABLE_BITS)).astype(np.int64)] = True
+        sparse = self.need < SPARSE
+        self.always[(h[sparse[w]] >> np.uint64(64 - TABLE_BITS)).astype(np.int64)] = True
+        # By edits allowed: the least demand of a window and the most characters of a region.
+        self.demands = []
+        for e in np.unique(self.edits[~sparse]):
+            alike = ~sparse & (self.edits == e)
+            self.demands.append((int(self.need[alike].min()), int(self.size[alike].max() + e)))
 
     def search(self, body: np.ndarray, ends: np.ndarray) -> list[tuple[int, int, int, int, int]]:
         """(row, window, start, end, edits), places in characters of the row."""
@@ -113,16 +123,15 @@ class Index:
             return []
         marked = self.table[(g >> np.uint64(64 - TABLE_BITS)).astype(np.int64)]
         at = np.flatnonzero(marked)
-        # A region of a window is at most this long; it must have enough marked places (of the least demand of any window).
-        least, span = int(self.need.min()), WINDOW + EDITS
-        if len(at) < least:
-            return []
-        near = np.zeros(len(at), bool)
-        ok = np.flatnonzero(at[least - 1 :] - at[: len(at) - least + 1] <= span)
-        edge = np.zeros(len(at) + 1, np.int64)
-        np.add.at(edge, ok, 1)
-        np.add.at(edge, ok + least, -1)
-        near = np.cumsum(edge[:-1]) > 0
+        near = self.always[(g[at] >> np.uint64(64 - TABLE_BITS)).astype(np.int64)]
+        for least, span in self.demands:
+            if len(at) < least:
+                continue
+            ok = np.flatnonzero(at[least - 1 :] - at[: len(at) - least + 1] <= span)
+            edge = np.zeros(len(at) + 1, np.int64)
+            np.add.at(edge, ok, 1)
+            np.add.at(edge, ok + least, -1)
+            near |= np.cumsum(edge[:-1]) > 0
         at = at[near]
         place = np.searchsorted(self.hash, g[at])
         place[place == len(self.hash)] = 0
@@ -183,7 +192,7 @@ class Index:
 
 def blocks(benchmark: DataFrame, most: int = BLOCK_CHARS) -> list[list[tuple[int, str]]]:
     """The items in blocks of bounded size, one collected at a time."""
-    items = pick(benchmark, "item_id", "text").where(F.length("text") >= Q)
+    items = pick(benchmark, "item_id", "text").where(F.length("text") >= SHORTEST)
     total = items.agg(F.sum(F.length("text"))).first()[0] or 0
     n = max(1, -(-total * 2 // most)) if total > most else 1
     for k in range(n):
