@@ -1,7 +1,8 @@
 """Benchmark decontamination by the q-gram lemma.
 
-Every benchmark item is covered by overlapping windows of ``WINDOW`` characters. A document region holds a window
-within ``EDITS`` edits only if, in one band of neighbouring diagonals (place in the text minus place in the window), they
+Every benchmark item is covered by overlapping windows of ``WINDOW`` characters with ``EDITS`` edits, and, for excerpts, by windows of
+``EXCERPT`` characters at every ``CLOSE`` with edits in proportion: an exact excerpt of ``EXCERPT + CLOSE - 1`` characters is found wherever
+it begins. A document region holds a window within ``EDITS`` edits only if, in one band of neighbouring diagonals (place in the text minus place in the window), they
 share at least ``WINDOW - Q + 1 - Q * EDITS`` q-grams. Steps, each of which can only let too much through:
 
 1. mark the places whose q-gram occurs in some item; keep stretches as long as a region in which enough places are marked,
@@ -31,8 +32,9 @@ from pyspark.sql import functions as F
 from .common import _powers, flat, mix, pick, slices
 
 Q, WINDOW, STEP, EDITS = 8, 96, 48, 6
+EXCERPT, CLOSE = 48, 8
 SHORTEST, SPARSE = 10, 9
-BLOCK_CHARS = 8_000_000
+BLOCK_CHARS = 2_000_000
 TABLE_BITS = 22
 
 
@@ -80,9 +82,10 @@ class Index:
             if n < SHORTEST:
                 continue
             at = [0] if n <= WINDOW else [*range(0, n - WINDOW, STEP), n - WINDOW]
-            starts += [int(rows[i]) + a for a in at]
-            owner += [i] * len(at)
-            sizes += [min(n, WINDOW)] * len(at)
+            short = [*range(0, n - EXCERPT, CLOSE), n - EXCERPT] if n > EXCERPT else []
+            starts += [int(rows[i]) + a for a in at + short]
+            owner += [i] * len(at + short)
+            sizes += [min(n, WINDOW)] * len(at) + [EXCERPT] * len(short)
         self.item = np.array([items[i][0] for i in owner], np.int64)
         self.size = np.array(sizes, np.int64)
         self.edits = self.size * EDITS // WINDOW

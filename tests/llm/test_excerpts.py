@@ -29,3 +29,13 @@ def test_short_items_alone_and_beside_long_ones():
             texts = [prose(rng, 9) + short + prose(rng, 9), prose(rng, 40), prose(rng, 9) + (changed if n >= 16 else short) + prose(rng, 9), long]
             assert search([(1, short)], texts) == {(0, 1), (2, 1)}
             assert search([(1, short), (2, long)], texts) == {(0, 1), (2, 1), (3, 2)}
+
+
+def test_excerpts_at_every_offset():
+    rng = random.Random(6)
+    least = 55  # the shortest exact excerpt that is found wherever it begins
+    for size in (60, 91, 150, 301):
+        item = prose(rng, 80)[:size]
+        starts = range(size - least + 1)
+        texts = [prose(rng, 9) + "|" + item[a : a + least] + "|" + prose(rng, 9) for a in starts]
+        assert search([(1, item)], [*texts, prose(rng, 60)]) == {(a, 1) for a in starts}
