@@ -12,6 +12,9 @@ not built: the nodes are the runs of equal sliding minima, found by array operat
 3. Links of two documents in at least ``ENOUGH`` hash functions are candidates. Both texts are compared along each link's
    diagonal: the best stretch through the link in which four of five shingles agree at least is a passage if it has ``WORDS`` words;
    shorter stretches count where neighbours across an insertion join them to that length.
+4. Where the least documents of its keys have only parts of a passage, step 3 does not see it. So every place where ``WORDS`` words
+   begin, all of whose keys are shared and which no stretch found so far holds, gives the hash of these words; places of any document with such a
+   hash are grouped by it. Two documents in a group hold these words alike, and nothing is compared: no word-for-word copy is left out.
 
 Results are merged intervals in words, per document. Null texts and null ids yield nothing; repeated rows of one id are one
 document; copies within a single document alone are not reported.
@@ -24,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bitmap, flat, forget, mix, pick, release, settle, shingles, slices, store, wanted_texts, words
+from .common import _powers, bitmap, flat, forget, mix, pick, release, settle, shingles, slices, store, wanted_texts, words
 
 WIDTH, WORDS, HASHES, ENOUGH = 5, 50, 4, 2
 LEAST = WORDS - WIDTH + 1
@@ -42,16 +45,13 @@ def shingles_by_row(body: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.
     return shingles(code, WIDTH)[at], first
 
 
-def compact_windows(value: np.ndarray, first: np.ndarray, seed: int, least: int = LEAST) -> tuple[np.ndarray, ...]:
-    """(row, key, centre, left, right) of the compact windows of all rows, places in shingles of the row.
-
-    Ends reach no further than ``least - 1`` from the centre: longer stretches contain one so clipped.
-    """
+def minima(value: np.ndarray, first: np.ndarray, seed: int, least: int = LEAST) -> tuple[np.ndarray, ...]:
+    """(row, place, least hash) of every stretch of ``least`` shingles inside a row, by its first shingle, and the hashes of all shingles."""
     n = len(value)
     count = np.maximum(np.diff(first) - least + 1, 0)
-    if not count.sum():
-        return tuple(np.zeros(0, t) for t in (np.int64, np.uint64, np.int64, np.int64, np.int64))
     h = mix(value, 1000 + seed)
+    if not count.sum():
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64), h
     wide = -(-n // least) * least
     padded = np.full(wide, np.uint64(0xFFFFFFFFFFFFFFFF))
     padded[:n] = h
@@ -61,6 +61,38 @@ def compact_windows(value: np.ndarray, first: np.ndarray, seed: int, least: int
     row = np.repeat(np.arange(len(count)), count)
     start = np.repeat(first[:-1] - np.concatenate([[0], np.cumsum(count)[:-1]]), count) + np.arange(count.sum())
     low = np.minimum(behind[start], ahead[start + least - 1])
+    return row, start, low, h
+
+
+def marked(marks: np.ndarray, key: np.ndarray) -> np.ndarray:
+    spot = (key >> np.uint64(38)).astype(np.int64)
+    return (marks[spot >> 3] >> (spot & 7).astype(np.uint8)) & 1 == 1
+
+
+def copied(value: np.ndarray, first: np.ndarray, marks: np.ndarray) -> tuple[np.ndarray, ...]:
+    """(row, place in shingles of the row, hash of the ``LEAST`` shingles there) where the keys of all hash functions are marked."""
+    on = None
+    for f in range(HASHES):
+        row, start, low, _ = minima(value, first, f)
+        if on is not None:
+            row, start, low = row[on], start[on], low[on]
+        good = np.flatnonzero(marked(marks, mix(low, f)))
+        on = good if on is None else on[good]
+    row, start = row[good], start[good]
+    up, down = _powers(len(value))
+    total = np.zeros(len(value) + 1, np.uint64)
+    np.cumsum(value * up, out=total[1:])
+    return row, start - first[row], mix((total[start + LEAST] - total[start]) * down[start])
+
+
+def compact_windows(value: np.ndarray, first: np.ndarray, seed: int, least: int = LEAST) -> tuple[np.ndarray, ...]:
+    """(row, key, centre, left, right) of the compact windows of all rows, places in shingles of the row.
+
+    Ends reach no further than ``least - 1`` from the centre: longer stretches contain one so clipped.
+    """
+    row, start, low, h = minima(value, first, seed, least)
+    if not len(row):
+        return tuple(np.zeros(0, t) for t in (np.int64, np.uint64, np.int64, np.int64, np.int64))
     new = np.ones(len(low), bool)
     new[1:] = (low[1:] != low[:-1]) | (row[1:] != row[:-1])
     begin = np.flatnonzero(new)
@@ -87,8 +119,7 @@ def _windows(docs: DataFrame, bits=None) -> DataFrame:
                 for f in range(HASHES):
                     row, key, c, _, _ = compact_windows(value, first, f)
                     if marks is not None:
-                        spot = (key >> np.uint64(38)).astype(np.int64)
-                        on = (marks[spot >> 3] >> (spot & 7).astype(np.uint8)) & 1 == 1
+                        on = marked(marks, key)
                         row, key, c = row[on], key[on], c[on]
                     if len(row):
                         yield pa.record_batch(
@@ -152,6 +183,55 @@ def _compare(pairs: DataFrame) -> DataFrame:
     return pairs.select("a", "b", "seeds", "text_a", "text_b").mapInArrow(run, "doc long, start long, end long, other long")
 
 
+def _merged(found: DataFrame) -> DataFrame:
+    """(doc, start, end, other_id) of the runs of overlapping rows of ``found(doc, start, end, other)``."""
+    order = Window.partitionBy("doc").orderBy("start", "end")
+    before = F.max("end").over(order.rowsBetween(Window.unboundedPreceding, -1))
+    rows = found.withColumn("new", F.coalesce((F.col("start") > before).cast("int"), F.lit(1)))
+    runs = rows.withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+    return runs.groupBy("doc", "run").agg(F.min("start").alias("start"), F.max("end").alias("end"), F.min("other").alias("other_id")).drop("run")
+
+
+def _copies(base: DataFrame, marks, found: DataFrame) -> DataFrame | None:
+    """(doc, start, end, other) of ``WORDS`` words that another document has word for word, as far as ``found`` does not hold them in one of the documents."""
+    spark = base.sparkSession
+    held = _merged(found).groupBy(F.col("doc").alias("doc_id")).agg(F.sort_array(F.collect_list(F.struct("start", "end"))).alias("held"))
+
+    def bare(batches):
+        for batch in batches:
+            for a, b in slices(batch.column(0)):
+                row, place, key = copied(*shingles_by_row(*flat(batch.column(0).slice(a, b - a))), marks.value)
+                keep = np.ones(len(row), bool)
+                edges = np.searchsorted(row, np.arange(b - a + 1))
+                for i in np.flatnonzero(np.diff(edges)):
+                    if spans := batch.column(1)[a + int(i)].as_py():
+                        here = slice(edges[i], edges[i + 1])
+                        starts, ends = (np.array([x[n] for x in spans]) for n in ("start", "end"))
+                        k = np.searchsorted(starts, place[here], side="right") - 1
+                        keep[here] = (k < 0) | (ends[k] < place[here] + WORDS)
+                if keep.any():
+                    yield pa.record_batch([pa.array((key[keep] >> np.uint64(38)).astype(np.int64))], names=["spot"])
+
+    spots = base.join(held.hint("shuffle_hash"), "doc_id", "left").select("text", "held").mapInArrow(bare, "spot long")
+    open_bits = bitmap(spots, FILTER_BITS)
+    if not open_bits.any():
+        return None
+    wanted = spark.sparkContext.broadcast(open_bits)
+
+    def places(batches):
+        for batch in batches:
+            for a, b in slices(batch.column(1)):
+                ids = batch.column(0).slice(a, b - a).to_numpy(zero_copy_only=False).astype(np.int64)
+                row, place, key = copied(*shingles_by_row(*flat(batch.column(1).slice(a, b - a))), marks.value)
+                on = marked(wanted.value, key)
+                if on.any():
+                    yield pa.record_batch([pa.array(key[on].view(np.int64)), pa.array(ids[row[on]]), pa.array(place[on])], names=["key", "doc", "start"])
+
+    hits = settle(base.mapInArrow(places, "key long, doc long, start long"))
+    groups = hits.groupBy("key").agg(F.min("doc").alias("lo"), F.max("doc").alias("hi")).where("lo < hi")
+    return hits.join(groups, "key").select("doc", "start", (F.col("start") + WORDS).alias("end"), F.when(F.col("doc") == F.col("lo"), F.col("hi")).otherwise(F.col("lo")).alias("other"))
+
+
 def repeated_passages(docs: DataFrame) -> DataFrame:
     """doc_id, start, end (words, end exclusive), other_id: merged stretches that a different document has as well, and the least such document found."""
     base = pick(docs, "doc_id", "text").where("doc_id is not null and text is not null").withColumn("doc_id", F.col("doc_id").cast("long"))
@@ -173,12 +253,11 @@ def repeated_passages(docs: DataFrame) -> DataFrame:
     wanted = pairs.select(F.explode(F.array("a", "b")).alias("key")).distinct()
     texts = settle(wanted_texts(base.select(F.col("doc_id").alias("key"), "text"), wanted)).withColumnRenamed("key", "doc_id")
     sided = pairs.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
-    found = _compare(sided).groupBy("doc", "start", "end").agg(F.min("other").alias("other"))
-    order = Window.partitionBy("doc").orderBy("start", "end")
-    before = F.max("end").over(order.rowsBetween(Window.unboundedPreceding, -1))
-    marked = found.withColumn("new", F.coalesce((F.col("start") > before).cast("int"), F.lit(1)))
-    runs = marked.withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
-    return runs.groupBy("doc", "run").agg(F.min("start").alias("start"), F.max("end").alias("end"), F.min("other").alias("other_id")).select(F.col("doc").alias("doc_id"), "start", "end", "other_id")
+    found = settle(_compare(sided).groupBy("doc", "start", "end").agg(F.min("other").alias("other")))
+    del pairs, wanted, texts, sided
+    release(spark)
+    more = _copies(base, marks, found)
+    return _merged(found if more is None else found.union(more)).select(F.col("doc").alias("doc_id"), "start", "end", "other_id")
 
 
 def op6_repeated_passages(spark, sf_dir: str) -> DataFrame:
