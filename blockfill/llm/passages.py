@@ -130,8 +130,19 @@ def _windows(docs: DataFrame, bits=None) -> DataFrame:
     return docs.mapInArrow(run, "key long, f int, doc long, c int")
 
 
+def longest(score: np.ndarray, i: int) -> tuple[int, int]:
+    """First and last place of the longest stretch that holds ``i``, agrees at both ends and has no negative sum. ``i`` has to agree."""
+    total = np.concatenate([[0], np.cumsum(score)])
+    after = np.where(score[i:] > 0, total[i + 1 :], -4 * len(total))
+    ahead = np.maximum.accumulate(after[::-1])[::-1]  # the greatest sum from each later end on
+    stop = i + np.searchsorted(-ahead, -total[: i + 1], side="right")
+    start = int(np.where((score[: i + 1] > 0) & (stop > i), stop - np.arange(i + 1), 0).argmax())
+    return start, int(stop[start]) - 1
+
+
 def stretches(a: np.ndarray, b: np.ndarray, seeds: list[tuple[int, int]]) -> list[tuple[int, int, int, int]]:
-    """(start, end, start in b, end in b), in words: stretches of two shingle sequences along the seeds' diagonals, a shingle that differs costs four that agree."""
+    """(start, end, start in b, end in b), in words: stretches of two shingle sequences along the seeds' diagonals: the one of best
+    score, where a shingle that differs costs four that agree, and the longest one in which four of five shingles agree."""
     out: list[tuple[int, int, int]] = []
     done: dict[int, list[tuple[int, int]]] = {}
     for i, j in sorted(seeds):
@@ -149,6 +160,8 @@ def stretches(a: np.ndarray, b: np.ndarray, seeds: list[tuple[int, int]]) -> lis
         end, start = i + int(up.argmax()), i - int(back.argmax())
         done.setdefault(d, []).append((start, end))
         out.append((start, end + WIDTH, d))
+        start, end = longest(score, i - lo)
+        out.append((start + lo, end + lo + WIDTH, d))
     out.sort()
     merged: list[list[int]] = []
     for s, e, d in out:

@@ -2,6 +2,8 @@
 
 import random
 
+import numpy as np
+
 from blockfill.llm import passages
 
 SYLLABLES = "ba de fi go lu ma ne pi ro su ta ve".split()
@@ -28,3 +30,30 @@ def test_copies_of_a_passage_beside_lower_fragments(spark):
     assert set(got) == set(want)
     missed = [i for i, (s, e) in want.items() if not any(a <= s and b >= e for a, b in got[i])]
     assert not missed
+
+
+def test_longest_stretch_against_all_stretches():
+    rng = np.random.default_rng(3)
+    for _ in range(300):
+        score = np.where(rng.random(rng.integers(1, 60)) < 0.75, 1, -4)
+        for i in np.flatnonzero(score > 0):
+            sizes = [b - a for a in range(i + 1) for b in range(i + 1, len(score) + 1) if score[a] > 0 and score[b - 1] > 0 and score[a:b].sum() >= 0]
+            start, end = passages.longest(score, int(i))
+            assert start <= i <= end and score[start : end + 1].sum() >= 0 and end - start + 1 == max(sizes)
+
+
+def test_a_changed_word_does_not_cut_a_passage():
+    rng = np.random.default_rng(4)
+    for size in (51, 52, 55, 60):
+        for at in range(size):
+            w = rng.integers(0, 1 << 60, size + 40).astype(np.uint64)
+            v = np.concatenate([w[20 : 20 + size], rng.integers(0, 1 << 60, 30).astype(np.uint64)])
+            v[at] += np.uint64(1)
+            a, b = passages.shingles(w, 5), passages.shingles(v, 5)
+            same = np.flatnonzero(a[20 : 20 + size - 4] == b[: size - 4])
+            if len(same) < 0.8 * (size - 4):
+                continue
+            for i in (int(same[0]), int(same[-1])):
+                got = passages.stretches(a, b, [(20 + i, i)])
+                inside = (0 if at >= 5 else at + 1), (size if at < size - 5 else at)
+                assert inside[1] - inside[0] < 50 or any(x <= inside[0] and y >= inside[1] for _, _, x, y in got)
