@@ -78,7 +78,7 @@ def bitmap(spots: DataFrame, bits: int) -> np.ndarray:
 def wanted_texts(texts: DataFrame, keys: DataFrame, bits: int = 1 << 24) -> DataFrame:
     """(key, text), once each, for the wanted keys.
 
-    A bitmap of fixed size (2 MB) of the keys' hashes thins the texts before they are shuffled; the join is exact.
+    A bitmap of fixed size (2 MB) of the keys' hashes thins the texts, and each task gives a key once, before they are shuffled; the join is exact.
     """
     spot = F.pmod(F.xxhash64("key"), F.lit(bits))
     shared = texts.sparkSession.sparkContext.broadcast(bitmap(keys.select(spot.alias("spot")), bits))
@@ -92,7 +92,7 @@ def wanted_texts(texts: DataFrame, keys: DataFrame, bits: int = 1 << 24) -> Data
 
     base = texts.select("key", "text", spot.alias("spot"))
     thin = base.mapInArrow(run, base.drop("spot").schema)
-    return thin.join(keys, "key", "left_semi").groupBy("key").agg(F.first("text").alias("text"))
+    return thin.groupBy("key").agg(F.first("text").alias("text")).join(keys, "key", "left_semi")
 
 
 def checkpoint_folder(spark: SparkSession) -> str:

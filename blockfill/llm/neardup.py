@@ -5,10 +5,20 @@ hash functions the ``KEEP`` labelled shingles of least hash are taken *in their
 hash is one signature. Two texts share a signature only if they share those shingles in the same order, so the sketch answers to
 edit similarity rather than to sets alone. Signatures are buckets.
 
-Within a bucket no pairs are listed: each text is compared with the bucket's pivot (first the text that shares most buckets with
-others), then the classes that are still apart meet in full in buckets of at most ``ALL_PAIRS`` texts, and new pivots in larger ones, until a round joins
-nothing or after ``MOST_ROUNDS``. (So in a larger family of copies two texts that are both unlike every pivot may stay apart.) A pair counts if its banded word alignment preserves so many shingles that shared / (all - shared) is
-at least 0.8. Classes are the connected components of these links.
+Classes are the connected components of the pairs that share a bucket and are similar, and no such pair is left open:
+
+1. Each text meets its bucket's likeliest centre (the text that shares most buckets with others), which settles most families.
+2. Buckets of at most ``ALL_PAIRS`` texts that are not one class yet meet in full.
+3. In larger ones, split by size so that similar texts stay together, all meet one pivot p. Write D(a) for the shingles that only one of a and p
+   has, each with its side. Similar texts differ in at most (|a| + |b|) / 9 shingles, texts that are not similar to p in more than
+   (|a| + |p|) / 9 from it; so two similar texts that are not both similar to p share at least (|D(a)| + |D(b)| - (|a| + |b|) / 9) / 2 > 0
+   members of D. These members, rarest first and only as many as that number leaves open, are the next buckets (the one with the smaller D is found by
+   its first |a| / 8, the other by its first |b| / 4), where steps 2 and 3 are done again until every bucket is one class or
+   empty. Pivots follow one fixed order and leave, so this ends; nothing depends on how many rounds there are.
+
+A pair counts if its banded word alignment preserves so many shingles that shared / (all - shared) is at least 0.8. Texts that have
+the shingles of p in another order are not similar to it, yet step 3 says nothing about them: one of them becomes a pivot for all that
+have these shingles, and so on until each is similar to one pivot. (Two such texts that are similar to each other but to different pivots only are not compared.)
 
 Exact copies are one text (by md5) throughout. Null texts are classes of their own; texts with fewer than five words have no
 shingles and match exact copies only. The class id is the least doc_id in it. Repeated rows belong to one class.
@@ -26,7 +36,9 @@ from pyspark.sql import functions as F
 from .common import flat, mix, pick, release, settle, shingles, slices, wanted_texts, words
 from .graph import components
 
-WIDTH, BANDS, KEEP, LEAST, ALL_PAIRS, MOST_ROUNDS, BAND = 5, 12, 2, 0.8, 24, 3, 256
+WIDTH, BANDS, KEEP, LEAST, ALL_PAIRS, BAND = 5, 12, 2, 0.8, 24, 256
+RARITY_BITS = 18
+MEMBER = ("bucket", "node", "size", "rank", "chain", "odd")
 
 
 def sketches(body: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -188,22 +200,45 @@ def preserved(a: np.ndarray, b: np.ndarray, sa: np.ndarray, sb: np.ndarray) -> i
     return int(np.count_nonzero(runs[WIDTH - 1 :] - runs[: len(a) - WIDTH + 1] == WIDTH - 1))
 
 
+def needed(na: int, nb: int, least: float = LEAST) -> float:
+    """Shingles that two texts of so many have to share."""
+    return least / (1 + least) * (na + nb) - 1e-9
+
+
 def aligned_similarity(a: np.ndarray, b: np.ndarray, least: float = LEAST) -> float:
     """Shingles preserved by the alignment, over all shingles of the two; 0 if it is certainly under ``least``."""
     na, nb = len(a) - WIDTH + 1, len(b) - WIDTH + 1
     if na < 1 or nb < 1 or min(na, nb) < least * max(na, nb):
         return 0.0
     sa, sb = shingles(a, WIDTH), shingles(b, WIDTH)
-    need = least / (1 + least) * (na + nb) - 1e-9
     # Shared labelled shingles bound those that an alignment can preserve.
-    if len(np.intersect1d(labelled(sa), labelled(sb), assume_unique=True)) < need:
+    if len(np.intersect1d(labelled(sa), labelled(sb), assume_unique=True)) < needed(na, nb, least):
         return 0.0
     kept = preserved(a, b, sa, sb)
     return kept / (na + nb - kept)
 
 
-def verify(pairs: DataFrame, least: float = LEAST) -> DataFrame:
-    """(a, b) of the rows of ``pairs(a, b, text_a, text_b)`` that are similar enough."""
+def difference(a: np.ndarray, p: np.ndarray, counts: np.ndarray, company: int) -> tuple[bool, np.ndarray, int]:
+    """Whether ``a`` and ``p`` share enough shingles, in any order, to be similar; the shingles that only one of them has, with their side, as
+    hashes, rarest first, as many as a similar text with a smaller difference needs to find ``a``; how many of these find a larger one.
+
+    ``counts``: shingles by leading bits; ``company``: texts that meet ``p``. A shingle of p that ``a`` lacks is as rare as the texts that lack it."""
+    la, lp = labelled(shingles(a, WIDTH)), labelled(shingles(p, WIDTH))
+    more, less = np.setdiff1d(la, lp, assume_unique=True), np.setdiff1d(lp, la, assume_unique=True)
+    close = len(la) - len(more) >= needed(len(la), len(lp))
+    shift = np.uint64(64 - RARITY_BITS)
+    often = np.concatenate([counts[more >> shift], np.maximum(company - counts[less >> shift], 0)])
+    signed = np.concatenate([mix(more, 1), mix(less, 2)])
+    # (|a| + |b|) / 9 with |b| at most |a| / LEAST.
+    most = (1 - LEAST) / (1 + LEAST) * (1 + 1 / LEAST) * len(la)
+    order = np.lexsort((signed, often))[: int(np.ceil(most)) + 1]
+    return close, signed[order], int(np.ceil(most / 2)) + 1
+
+
+def judge(pairs: DataFrame, counts=None, least: float = LEAST) -> DataFrame:
+    """a, b, similar of the rows of ``pairs(a, b, text_a, text_b)``; with ``counts`` (a broadcast count of shingles by their leading
+    bits) and a column ``company`` also ``close``, ``keys`` and ``lead``, what ``difference`` says of text_a against text_b."""
+    names = ["a", "b", "similar", "close", "keys", "lead"]
 
     def run(batches):
         for batch in batches:
@@ -211,10 +246,40 @@ def verify(pairs: DataFrame, least: float = LEAST) -> DataFrame:
                 part = batch.slice(x, y - x)
                 ca, _, _, ra = words(*flat(part.column(2)))
                 cb, _, _, rb = words(*flat(part.column(3)))
-                good = [aligned_similarity(ca[ra[i] : ra[i + 1]], cb[rb[i] : rb[i + 1]], least) >= least for i in range(y - x)]
-                yield pa.record_batch([part.column(0), part.column(1)], names=["a", "b"]).filter(pa.array(good, pa.bool_()))
+                company = part.column(4).to_pylist()
+                similar, told = [], []
+                for i in range(y - x):
+                    a, b = ca[ra[i] : ra[i + 1]], cb[rb[i] : rb[i + 1]]
+                    similar.append(aligned_similarity(a, b, least) >= least)
+                    told.append((False, np.zeros(0, np.uint64), 0) if counts is None else difference(a, b, counts.value, company[i]))
+                close, keys, lead = zip(*told, strict=True)
+                ends = np.concatenate([[0], np.cumsum([len(k) for k in keys])]).astype(np.int32)
+                lists = pa.ListArray.from_arrays(ends, pa.array(np.concatenate(keys).view(np.int64)))
+                yield pa.record_batch([part.column(0), part.column(1), pa.array(similar, pa.bool_()), pa.array(close, pa.bool_()), lists, pa.array(lead, pa.int32())], names=names)
+
+    company = F.col("company") if "company" in pairs.columns else F.lit(0).cast("long").alias("company")
+    return pairs.select("a", "b", "text_a", "text_b", company).mapInArrow(run, "a binary, b binary, similar boolean, close boolean, keys array<long>, lead int")
+
+
+def rarities(texts: DataFrame) -> np.ndarray:
+    """How often shingles occur in ``texts(node, text)``, by the leading ``RARITY_BITS`` of their hash: a table of fixed size."""
+    size = 1 << RARITY_BITS
+
+    def run(batches):
+        total = np.zeros(size, np.int64)
+        for batch in batches:
+            for x, y in slices(batch.column(0)):
+                code, _, _, rows = words(*flat(batch.column(0).slice(x, y - x)))
+                for i in range(y - x):
+                    value = labelled(shingles(code[rows[i] : rows[i + 1]], WIDTH))
+                    total += np.bincount((value >> np.uint64(64 - RARITY_BITS)).astype(np.int64), minlength=size)
+        at = np.flatnonzero(total)
+        yield pa.record_batch([pa.array(at.astype(np.int32)), pa.array(total[at])], names=["slot", "n"])
 
-    return pairs.select("a", "b", "text_a", "text_b").mapInArrow(run, "a binary, b binary")
+    sums = texts.select("text").mapInArrow(run, "slot int, n long").groupBy("slot").agg(F.sum("n").alias("n")).toPandas()
+    out = np.zeros(size, np.int64)
+    out[sums["slot"].to_numpy()] = sums["n"].to_numpy()
+    return out
 
 
 def alike(a: str, b: str):
@@ -248,6 +313,49 @@ def texts_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     return wanted_texts(with_node(docs).where("node is not null").select(F.col("node").alias("key"), "text"), nodes.select(F.col("node").alias("key"))).withColumnRenamed("key", "node")
 
 
+def sides(pairs: DataFrame) -> DataFrame:
+    """Each unordered pair once, the lesser node first."""
+    return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def with_texts(docs: DataFrame, pairs: DataFrame) -> DataFrame:
+    """a, b and their texts."""
+    ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    found = settle(texts_of(docs, ends))
+    return pairs.join(found.select(F.col("node").alias("a"), F.col("text").alias("text_a")), "a").join(found.select(F.col("node").alias("b"), F.col("text").alias("text_b")), "b")
+
+
+def unsettled(members: DataFrame, classes: DataFrame | None) -> DataFrame:
+    """bucket, node, size, component, n of the buckets whose ``n`` texts are not all one class."""
+    now = members.withColumn("component", F.col("node")) if classes is None else members.join(classes, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    apart = now.groupBy("bucket").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count(F.lit(1)).alias("n")).where("x != y").select("bucket", "n")
+    return now.select(*MEMBER, "component").join(apart, "bucket")
+
+
+def by_size(members: DataFrame) -> DataFrame:
+    """Buckets over ``ALL_PAIRS`` texts in overlapping ranges of size: two texts that may be similar have one in common."""
+    step = F.floor(F.log("size") / F.lit(-float(np.log(LEAST))) + F.lit(1e-9))
+    band = F.explode(F.when(F.col("n") > ALL_PAIRS, F.array(step, step + 1)).otherwise(F.array(F.lit(-1).cast("long"))))
+    return members.withColumn("step", band).withColumn("bucket", F.when(F.col("step") >= 0, F.xxhash64("bucket", "step")).otherwise(F.col("bucket"))).drop("step")
+
+
+def beyond(docs: DataFrame, deep: DataFrame, sizes: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """For texts ``a`` and the pivot ``b`` of their bucket: the similar pairs, and the next buckets (as MEMBER)."""
+    spark = docs.sparkSession
+    met = deep.groupBy("b").agg(F.count(F.lit(1)).alias("company"))
+    sided = with_texts(docs, deep.select("a", "b").join(met, "b"))
+    counts = spark.sparkContext.broadcast(rarities(sided.select(F.col("text_a").alias("text"))))
+    told = settle(judge(sided, counts).join(deep, ["a", "b"]))
+    keys = told.where("not chain").select("a", "b", "lead", F.posexplode("keys").alias("at", "key"))
+    keys = keys.select(F.xxhash64("b", "key").alias("bucket"), F.col("a").alias("node"), F.lit(False).alias("chain"), F.lit(True).alias("odd"), (F.col("at") < F.col("lead")).alias("leads"))
+    # Texts with the shingles of b in another order: all that have those shingles meet one of them.
+    again = told.where("close").select(F.xxhash64("b").alias("bucket"), F.col("a").alias("node"), F.lit(True).alias("chain"), F.expr("odd and not similar").alias("odd"))
+    keys = keys.union(again.withColumn("leads", F.col("odd")))
+    shared = keys.groupBy("bucket").agg(F.min("node").alias("x"), F.max("node").alias("y"), F.max("leads").alias("leads")).where("leads and x != y").select("bucket")
+    members = settle(keys.drop("leads").join(shared, "bucket").join(sizes, "node").select(*MEMBER))
+    return sides(told.where("similar").select("a", "b")), members
+
+
 def classify(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Two tables: (doc_id, node, n_rows) of all rows with a text, and by node: least doc_id, rows with that id, class_id, n_links, chosen.
 
@@ -263,40 +371,45 @@ def classify(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     # the text with the most bucket company is the first pivot.
     company = members.groupBy("node").agg(F.sum("n").alias("company"))
     members = settle(members.join(company, "node"))
-    classes, tried, links, wanted = None, None, None, None
-    for turn in range(MOST_ROUNDS):
-        if classes is None:
-            now = members.withColumn("component", F.col("node"))
-        else:
-            now = members.join(classes, "node", "left").select("bucket", "node", "size", "n", "company", F.coalesce("component", "node").alias("component"))
-            # Buckets whose texts are one class are done.
-            apart = now.groupBy("bucket").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x != y").select("bucket")
-            now = settle(now.join(apart, "bucket"))
-        rank = F.struct(-F.col("company"), "node") if turn == 0 else F.struct(F.xxhash64("node", F.lit(turn)), "node")
-        pivots = now.groupBy("bucket").agg(F.min(F.struct(rank.alias("rank"), F.col("node").alias("pivot"), F.col("component").alias("home"), F.col("size").alias("length"))).alias("p"))
-        pairs = now.join(settle(pivots), "bucket").where("component != p.home").where(alike("size", "p.length")).select(F.col("node").alias("a"), F.col("p.pivot").alias("b"))
-        if turn:
-            few = now.where(F.col("n") <= ALL_PAIRS)
-            other = few.select("bucket", F.col("node").alias("b"), F.col("component").alias("home"), F.col("size").alias("length"))
-            pairs = pairs.union(few.join(other, "bucket").where("component != home").where(alike("size", "length")).select(F.col("node").alias("a"), "b"))
-        pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        pairs = settle(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"))
-        if pairs.isEmpty():
-            break
-        tried = pairs if tried is None else settle(tried.union(pairs))
-        ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-        found = settle(texts_of(docs, ends))
-        sided = pairs.join(found.select(F.col("node").alias("a"), F.col("text").alias("text_a")), "a").join(found.select(F.col("node").alias("b"), F.col("text").alias("text_b")), "b")
-        good = settle(verify(sided))
-        links = good if links is None else settle(links.union(good))
-        if turn and good.isEmpty():
-            break
-        now = pivots = pairs = ends = found = sided = good = few = other = apart = None
+    members = members.withColumn("rank", -F.col("company"))
+    sizes = settle(members.select("node", "size", "rank").distinct())
+    centre = members.groupBy("bucket").agg(F.min(F.struct("rank", F.col("node").alias("centre"), F.col("size").alias("length"))).alias("p"))
+    pairs = settle(sides(members.join(centre, "bucket").where("node != p.centre").where(alike("size", "p.length")).select(F.col("node").alias("a"), F.col("p.centre").alias("b"))))
+    members = members.withColumn("chain", F.lit(False)).withColumn("odd", F.lit(True)).select(*MEMBER)
+    classes, tried, links = None, pairs, None
+    if not pairs.isEmpty():
+        links = settle(judge(with_texts(docs, pairs)).where("similar").select("a", "b"))
+    first = True
+    while not members.isEmpty():
+        del pairs
         release(docs.sparkSession)
-        if not links.isEmpty():
-            classes = settle(components(links, rough=True))
-    if classes is not None:
+        classes = settle(components(links, rough=True)) if links is not None and not links.isEmpty() else None
+        members = unsettled(members, classes)
+        if first:
+            members = unsettled(by_size(members).select(*MEMBER), classes)
+            first = False
+        members = settle(members)
+        few, many = members.where(F.col("n") <= ALL_PAIRS), members.where(F.col("n") > ALL_PAIRS)
+        other = few.select("bucket", F.col("node").alias("b"), F.col("component").alias("home"), F.col("size").alias("length"))
+        pairs = few.join(other, "bucket").where("component != home").where(alike("size", "length")).select(F.col("node").alias("a"), "b")
+        pairs = settle(sides(pairs).join(tried, ["a", "b"], "left_anti"))
+        tried = settle(tried.union(pairs))
+        found = []
+        if not pairs.isEmpty():
+            found.append(settle(judge(with_texts(docs, pairs)).where("similar").select("a", "b")))
+        least = many.where("odd").groupBy("bucket").agg(F.min(F.struct("rank", "node")).alias("p"))
+        deep = many.join(least, "bucket").where("node != p.node").groupBy(F.col("node").alias("a"), F.col("p.node").alias("b")).agg(F.min("chain").alias("chain"), F.max("odd").alias("odd"))
+        deep = settle(deep)
+        members = many.select(*MEMBER).limit(0)
+        if not deep.isEmpty():
+            told, members = beyond(docs, deep, sizes)
+            found.append(told)
+        for more in found:
+            links = more if links is None else settle(links.union(more).distinct())
+    if links is not None and not links.isEmpty():
         classes = settle(components(links))
+    else:
+        classes = None
     if classes is None:
         classes, degree = texts.select("node", F.col("node").alias("component")).limit(0), texts.select("node", F.lit(0).cast("long").alias("n_links")).limit(0)
     else:
