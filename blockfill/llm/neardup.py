@@ -8,8 +8,8 @@ edit similarity rather than to sets alone. Signatures are buckets.
 Classes are the connected components of the pairs that share a bucket and are similar, and no such pair is left open:
 
 1. Each text meets its bucket's likeliest centre (the text that shares most buckets with others), which settles most families.
-2. Buckets of at most ``ALL_PAIRS`` texts that are not one class yet meet in full.
-3. In larger ones, split by size so that similar texts stay together, all meet one pivot p. Write D(a) for the shingles that only one of a and p
+2. Where at most ``ALL_PAIRS`` texts of a bucket are outside its largest class, these meet all texts of the bucket that are not of their own class.
+3. In the other buckets, split by size so that similar texts stay together, all meet one pivot p. Write D(a) for the shingles that only one of a and p
    has, each with its side. Similar texts differ in at most (|a| + |b|) / 9 shingles, texts that are not similar to p in more than
    (|a| + |p|) / 9 from it; so two similar texts that are not both similar to p share at least (|D(a)| + |D(b)| - (|a| + |b|) / 9) / 2 > 0
    members of D. These members, rarest first and only as many as that number leaves open, are the next buckets (the one with the smaller D is found by
@@ -326,16 +326,18 @@ def with_texts(docs: DataFrame, pairs: DataFrame) -> DataFrame:
 
 
 def unsettled(members: DataFrame, classes: DataFrame | None) -> DataFrame:
-    """bucket, node, size, component, n of the buckets whose ``n`` texts are not all one class."""
+    """bucket, node, size, component, n, main, aside of the buckets whose ``n`` texts are not all one class; ``aside`` of them are outside the largest class, ``main``."""
     now = members.withColumn("component", F.col("node")) if classes is None else members.join(classes, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    apart = now.groupBy("bucket").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count(F.lit(1)).alias("n")).where("x != y").select("bucket", "n")
+    parts = now.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("k"))
+    whole = parts.groupBy("bucket").agg(F.sum("k").alias("n"), F.max(F.struct("k", "component")).alias("most"))
+    apart = whole.where("n > most.k").select("bucket", "n", F.col("most.component").alias("main"), (F.col("n") - F.col("most.k")).alias("aside"))
     return now.select(*MEMBER, "component").join(apart, "bucket")
 
 
 def by_size(members: DataFrame) -> DataFrame:
-    """Buckets over ``ALL_PAIRS`` texts in overlapping ranges of size: two texts that may be similar have one in common."""
+    """Buckets that are far from one class in overlapping ranges of size: two texts that may be similar have one in common."""
     step = F.floor(F.log("size") / F.lit(-float(np.log(LEAST))) + F.lit(1e-9))
-    band = F.explode(F.when(F.col("n") > ALL_PAIRS, F.array(step, step + 1)).otherwise(F.array(F.lit(-1).cast("long"))))
+    band = F.explode(F.when(F.col("aside") > ALL_PAIRS, F.array(step, step + 1)).otherwise(F.array(F.lit(-1).cast("long"))))
     return members.withColumn("step", band).withColumn("bucket", F.when(F.col("step") >= 0, F.xxhash64("bucket", "step")).otherwise(F.col("bucket"))).drop("step")
 
 
@@ -389,8 +391,8 @@ def classify(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
             members = unsettled(by_size(members).select(*MEMBER), classes)
             first = False
         members = settle(members)
-        few, many = members.where(F.col("n") <= ALL_PAIRS), members.where(F.col("n") > ALL_PAIRS)
-        other = few.select("bucket", F.col("node").alias("b"), F.col("component").alias("home"), F.col("size").alias("length"))
+        few, many = members.where(F.col("aside") <= ALL_PAIRS), members.where(F.col("aside") > ALL_PAIRS)
+        other = few.where("component != main").select("bucket", F.col("node").alias("b"), F.col("component").alias("home"), F.col("size").alias("length"))
         pairs = few.join(other, "bucket").where("component != home").where(alike("size", "length")).select(F.col("node").alias("a"), "b")
         pairs = settle(sides(pairs).join(tried, ["a", "b"], "left_anti"))
         tried = settle(tried.union(pairs))
