@@ -8,12 +8,12 @@ edit similarity rather than to sets alone. Signatures are buckets.
 Classes are the connected components of the pairs that share a bucket and are similar, and no such pair is left open:
 
 1. Each text meets its bucket's likeliest centre (the text that shares most buckets with others), which settles most families.
-2. Where at most ``ALL_PAIRS`` texts of a bucket are outside its largest class, these meet all texts of the bucket that are not of their own class.
+2. Where at most ``ALL_PAIRS`` texts (``LATER_PAIRS`` after step 3) of a bucket are outside its largest class (or lead it, see 3), these meet all texts of the bucket that are not of their own class.
 3. In the other buckets, split by size so that similar texts stay together, all meet one pivot p. Write D(a) for the shingles that only one of a and p
    has, each with its side. Similar texts differ in at most (|a| + |b|) / 9 shingles, texts that are not similar to p in more than
    (|a| + |p|) / 9 from it; so two similar texts that are not both similar to p share at least (|D(a)| + |D(b)| - (|a| + |b|) / 9) / 2 > 0
-   members of D. These members, rarest first and only as many as that number leaves open, are the next buckets (the one with the smaller D is found by
-   its first |a| / 8, the other by its first |b| / 4), where steps 2 and 3 are done again until every bucket is one class or
+   members of D. These members, rarest first and only as many as that number leaves open, are the next buckets (the one with the smaller D leads, with
+   its first |a| / 8, the other follows with its first |b| / 4, so of two texts that only follow nothing is asked), where steps 2 and 3 are done again until every bucket is one class or
    empty. Pivots follow one fixed order and leave, so this ends; nothing depends on how many rounds there are.
 
 A pair counts if its banded word alignment preserves so many shingles that shared / (all - shared) is at least 0.8. Texts that have
@@ -33,12 +33,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import flat, mix, pick, release, settle, shingles, slices, wanted_texts, words
+from .common import flat, forget, mix, pick, release, settle, shingles, slices, store, wanted_texts, words
 from .graph import components
 
 WIDTH, BANDS, KEEP, LEAST, ALL_PAIRS, BAND = 5, 12, 2, 0.8, 24, 256
-RARITY_BITS = 18
-MEMBER = ("bucket", "node", "size", "rank", "chain", "odd")
+LATER_PAIRS, RARITY_BITS = 96, 18
+MEMBER = ("bucket", "node", "size", "rank", "chain", "odd", "leads")
 
 
 def sketches(body: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -318,19 +318,30 @@ def sides(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def with_texts(docs: DataFrame, pairs: DataFrame) -> DataFrame:
-    """a, b and their texts."""
+def with_texts(docs: DataFrame, pairs: DataFrame) -> tuple[DataFrame, DataFrame, str]:
+    """The pairs with both texts, the texts, once each, and the folder where these are stored until ``forget``."""
     ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-    found = settle(texts_of(docs, ends))
-    return pairs.join(found.select(F.col("node").alias("a"), F.col("text").alias("text_a")), "a").join(found.select(F.col("node").alias("b"), F.col("text").alias("text_b")), "b")
+    found, path = store(texts_of(docs, ends))
+    sided = pairs.join(found.select(F.col("node").alias("a"), F.col("text").alias("text_a")), "a").join(found.select(F.col("node").alias("b"), F.col("text").alias("text_b")), "b")
+    return sided, found, path
+
+
+def similar_of(docs: DataFrame, pairs: DataFrame) -> DataFrame:
+    """The pairs that are similar; what that took on disk is freed."""
+    sided, found, path = with_texts(docs, pairs)
+    good = settle(judge(sided).where("similar").select("a", "b"))
+    del sided, found
+    forget(docs.sparkSession, path)
+    release(docs.sparkSession)
+    return good
 
 
 def unsettled(members: DataFrame, classes: DataFrame | None) -> DataFrame:
-    """bucket, node, size, component, n, main, aside of the buckets whose ``n`` texts are not all one class; ``aside`` of them are outside the largest class, ``main``."""
+    """The members of buckets whose texts are not all one class, with their component; ``aside`` of a bucket's texts are outside its largest class, ``main``, and ``leading`` lead."""
     now = members.withColumn("component", F.col("node")) if classes is None else members.join(classes, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    parts = now.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("k"))
-    whole = parts.groupBy("bucket").agg(F.sum("k").alias("n"), F.max(F.struct("k", "component")).alias("most"))
-    apart = whole.where("n > most.k").select("bucket", "n", F.col("most.component").alias("main"), (F.col("n") - F.col("most.k")).alias("aside"))
+    parts = now.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("k"), F.sum(F.col("leads").cast("long")).alias("l"))
+    whole = parts.groupBy("bucket").agg(F.sum("k").alias("n"), F.sum("l").alias("leading"), F.max(F.struct("k", "component")).alias("most"))
+    apart = whole.where("n > most.k and leading > 0").select("bucket", "leading", F.col("most.component").alias("main"), (F.col("n") - F.col("most.k")).alias("aside"))
     return now.select(*MEMBER, "component").join(apart, "bucket")
 
 
@@ -345,16 +356,19 @@ def beyond(docs: DataFrame, deep: DataFrame, sizes: DataFrame) -> tuple[DataFram
     """For texts ``a`` and the pivot ``b`` of their bucket: the similar pairs, and the next buckets (as MEMBER)."""
     spark = docs.sparkSession
     met = deep.groupBy("b").agg(F.count(F.lit(1)).alias("company"))
-    sided = with_texts(docs, deep.select("a", "b").join(met, "b"))
-    counts = spark.sparkContext.broadcast(rarities(sided.select(F.col("text_a").alias("text"))))
+    sided, found, texts_at = with_texts(docs, deep.select("a", "b").join(met, "b"))
+    counts = spark.sparkContext.broadcast(rarities(found.select("text")))
     told = settle(judge(sided, counts).join(deep, ["a", "b"]))
     keys = told.where("not chain").select("a", "b", "lead", F.posexplode("keys").alias("at", "key"))
     keys = keys.select(F.xxhash64("b", "key").alias("bucket"), F.col("a").alias("node"), F.lit(False).alias("chain"), F.lit(True).alias("odd"), (F.col("at") < F.col("lead")).alias("leads"))
     # Texts with the shingles of b in another order: all that have those shingles meet one of them.
     again = told.where("close").select(F.xxhash64("b").alias("bucket"), F.col("a").alias("node"), F.lit(True).alias("chain"), F.expr("odd and not similar").alias("odd"))
     keys = keys.union(again.withColumn("leads", F.col("odd")))
-    shared = keys.groupBy("bucket").agg(F.min("node").alias("x"), F.max("node").alias("y"), F.max("leads").alias("leads")).where("leads and x != y").select("bucket")
-    members = settle(keys.drop("leads").join(shared, "bucket").join(sizes, "node").select(*MEMBER))
+    keys = keys.groupBy("bucket", "node").agg(F.min("chain").alias("chain"), F.max("odd").alias("odd"), F.max("leads").alias("leads"))
+    shared = keys.groupBy("bucket").agg(F.min("node").alias("x"), F.max("node").alias("y"), F.max("leads").alias("any")).where("any and x != y").select("bucket")
+    members = settle(keys.join(shared, "bucket").join(sizes, "node").select(*MEMBER))
+    forget(spark, texts_at)
+    release(spark)
     return sides(told.where("similar").select("a", "b")), members
 
 
@@ -377,10 +391,10 @@ def classify(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     sizes = settle(members.select("node", "size", "rank").distinct())
     centre = members.groupBy("bucket").agg(F.min(F.struct("rank", F.col("node").alias("centre"), F.col("size").alias("length"))).alias("p"))
     pairs = settle(sides(members.join(centre, "bucket").where("node != p.centre").where(alike("size", "p.length")).select(F.col("node").alias("a"), F.col("p.centre").alias("b"))))
-    members = members.withColumn("chain", F.lit(False)).withColumn("odd", F.lit(True)).select(*MEMBER)
+    members = members.withColumns({"chain": F.lit(False), "odd": F.lit(True), "leads": F.lit(True)}).select(*MEMBER)
     classes, tried, links = None, pairs, None
     if not pairs.isEmpty():
-        links = settle(judge(with_texts(docs, pairs)).where("similar").select("a", "b"))
+        links = similar_of(docs, pairs)
     first = True
     while not members.isEmpty():
         del pairs
@@ -389,16 +403,17 @@ def classify(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
         members = unsettled(members, classes)
         if first:
             members = unsettled(by_size(members).select(*MEMBER), classes)
-            first = False
         members = settle(members)
-        few, many = members.where(F.col("aside") <= ALL_PAIRS), members.where(F.col("aside") > ALL_PAIRS)
-        other = few.where("component != main").select("bucket", F.col("node").alias("b"), F.col("component").alias("home"), F.col("size").alias("length"))
+        small = F.least("aside", "leading") <= (ALL_PAIRS if first else LATER_PAIRS)
+        few, many = members.where(small), members.where(~small)
+        other = few.where("if(leading <= aside, leads, component != main)").select("bucket", F.col("node").alias("b"), F.col("component").alias("home"), F.col("size").alias("length"))
         pairs = few.join(other, "bucket").where("component != home").where(alike("size", "length")).select(F.col("node").alias("a"), "b")
         pairs = settle(sides(pairs).join(tried, ["a", "b"], "left_anti"))
         tried = settle(tried.union(pairs))
         found = []
         if not pairs.isEmpty():
-            found.append(settle(judge(with_texts(docs, pairs)).where("similar").select("a", "b")))
+            found.append(similar_of(docs, pairs))
+        first = False
         least = many.where("odd").groupBy("bucket").agg(F.min(F.struct("rank", "node")).alias("p"))
         deep = many.join(least, "bucket").where("node != p.node").groupBy(F.col("node").alias("a"), F.col("p.node").alias("b")).agg(F.min("chain").alias("chain"), F.max("odd").alias("odd"))
         deep = settle(deep)
