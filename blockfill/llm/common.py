@@ -50,10 +50,16 @@ def release(spark: SparkSession) -> None:
     spark.sparkContext._jvm.System.gc()
 
 
+#: Folders that ``store`` has written and nobody has removed yet.
+STORED: list[str] = []
+
+
 def store(df: DataFrame) -> tuple[DataFrame, str]:
-    """As ``settle``, but compressed columns in the shared folder; the caller removes the folder by ``forget`` when it has served."""
+    """As ``settle``, but compressed columns in the shared folder; the caller removes the folder by ``forget`` when it has served,
+    and ``corpus_pipeline.run`` those of a stage once its output is written."""
     path = f"{checkpoint_folder(df.sparkSession)}/stored-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    STORED.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path), path
 
 
@@ -62,6 +68,8 @@ def forget(spark: SparkSession, *paths: str) -> None:
     for path in paths:
         at = jvm.org.apache.hadoop.fs.Path(path)
         at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+        if path in STORED:
+            STORED.remove(path)
 
 
 def bitmap(spots: DataFrame, bits: int) -> np.ndarray:
@@ -96,9 +104,13 @@ def wanted_texts(texts: DataFrame, keys: DataFrame, bits: int = 1 << 24) -> Data
 
 
 def checkpoint_folder(spark: SparkSession) -> str:
+    """The shared folder of the session. A folder on this machine is made only where Spark itself runs on this machine alone."""
     sc = spark.sparkContext
     if not sc.getCheckpointDir():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="blockfill-"))
+        place = spark.conf.get("spark.checkpoint.dir", None)
+        if not place and not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        sc.setCheckpointDir(place or tempfile.mkdtemp(prefix="blockfill-"))
     return sc.getCheckpointDir()
 
 

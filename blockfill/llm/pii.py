@@ -20,7 +20,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import pick, settle
+from .common import pick, settle, store
 
 #: The base kinds in their order, then the kinds that the method adds.
 KINDS = ("email", "ip", "card", "phone", "secret", "contact")
@@ -224,12 +224,12 @@ def op2_personal_data(spark, sf_dir: str) -> DataFrame:
 def redacted(docs: DataFrame, columns: tuple[str, ...]) -> DataFrame:
     """``docs`` with every span replaced by its kind in brackets; n_chars follows the new text.
 
-    The classifier is trained in one narrow pass; the texts are then rewritten where they are, without a join.
+    Rows and their spans are written once; the classifier reads the candidates alone, and the texts are then rewritten where they are, without a join.
     """
-    base = pick(docs, *columns)
-    decision = classifier(settle(spans(base.select(F.lit(None).cast("long").alias("doc_id"), "text")).select("candidates")))
-    packed = base.select(F.struct(*columns).alias("doc_id"), "text")
-    found = spans(packed).select(F.col("doc_id").alias("row"), F.array_sort(F.concat("base", _added(decision))).alias("all"))
+    packed = pick(docs, *columns).select(F.struct(*columns).alias("doc_id"), "text")
+    marked, _ = store(spans(packed))
+    decision = classifier(marked.select("candidates"))
+    found = marked.select(F.col("doc_id").alias("row"), F.array_sort(F.concat("base", _added(decision))).alias("all"))
     # Spans that start before the end of those before them are dropped from cutting: the furthest end counts.
     found = found.select(
         "row",

@@ -23,7 +23,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import pick, settle
+from .common import pick, settle, store
 
 #: A stratum has at least one in so many of the labelled rows; the others share one. So there are no more than this.
 MOST_STRATA = 256
@@ -207,14 +207,11 @@ def op5_quality_rules(spark, sf_dir: str) -> DataFrame:
 def filtered(docs: DataFrame, labels: DataFrame, alpha: float = 0.05, delta: float = 0.05) -> DataFrame:
     """The rows of ``docs`` (with all their columns) that are kept.
 
-    The cutoffs come from one narrow pass; the verdict is then computed beside each row, so no row has to be
-    joined with its verdict and repeated or null ids are no problem.
+    Rows and their features are written once; the cutoffs come from the feature columns alone, the verdict is then read beside
+    each row, so no row has to be joined with its verdict and repeated or null ids are no problem.
     """
-    cutoffs = certify(settle(features(docs)), labels, alpha, delta)
-    measured = with_features(docs)
-    numbers = [c for c in measured.columns if c != "doc_id"]
-    # A generator stands between the features and the filter: pushed down, the filter would compute each feature again for every mention.
-    measured = measured.select("doc_id", F.inline(F.array(F.struct(*numbers))))
+    measured, _ = store(with_features(docs))
+    cutoffs = certify(measured.withColumn("doc_id", F.col("doc_id.doc_id")), labels, alpha, delta)
     return measured.where(verdict(cutoffs)).select(*[F.col(f"doc_id.{c}").alias(c) for c in docs.columns])
 
 
