@@ -32,6 +32,43 @@ def test_copies_of_a_passage_beside_lower_fragments(spark):
     assert not missed
 
 
+def changed(rng, words, n):
+    out = list(words)
+    for i in rng.sample(range(len(out)), n):
+        out[i] = "other" + str(rng.randrange(1000))
+    return out
+
+
+def test_near_passages_and_repeated_ids(spark):
+    rng = random.Random(12)
+    rows, pairs = [], []
+    for k in range(120):
+        passage = text(rng, 60)
+        for j, part in enumerate((passage, changed(rng, passage, 2))):
+            rows.append((1000 + 10 * k + j, " ".join(text(rng, 40) + part + text(rng, 30))))
+        pairs.append((1000 + 10 * k, 1000 + 10 * k + 1))
+    plain = {i for i, _ in rows}
+    beside = []
+    for k in range(40):  # near copies, and two lower documents with half of the passage each
+        passage = text(rng, 70)
+        for j, part in enumerate((passage[:38], passage[-38:], passage, changed(rng, passage, 2))):
+            rows.append((5000 + 10 * k + j, " ".join(text(rng, 20) + part + text(rng, 20))))
+        beside.append(5000 + 10 * k + 2)
+    exact = text(rng, 55)
+    first = " ".join(text(rng, 30) + exact)
+    rows += [(1, first), (2, " ".join(text(rng, 30))), (2, " ".join(exact + text(rng, 20))), (1, first)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {}
+    for r in passages.repeated_passages(df).collect():
+        got.setdefault(r.doc_id, []).append((r.start, r.end, r.other_id))
+    # A window of 60 words with two words changed keeps four of five shingles unless the changes are under five words from its ends.
+    hit = sum(a in got and b in got for a, b in pairs)
+    assert hit >= 0.9 * len(pairs)
+    assert sum(i in got for i in beside) >= 0.85 * len(beside)
+    assert any(s <= 30 and e >= 85 and o == 2 for s, e, o in got[1]) and any(s == 0 and e >= 55 and o == 1 for s, e, o in got[2])
+    assert not [i for i in plain if i in got and any(e - s > 66 for s, e, _ in got[i])]
+
+
 def test_longest_stretch_against_all_stretches():
     rng = np.random.default_rng(3)
     for _ in range(300):
