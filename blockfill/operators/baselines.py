@@ -19,7 +19,7 @@ from ..plans.globalscan import number_rows
 from ..sources.tables import read_csv, settle, shared_folder, write_csv
 from .decompose import svd
 from .engine import Local
-from .metrics import correlations
+from .metrics import correlations, summed
 from .panel import Panel
 from .recover import interpolated
 
@@ -91,37 +91,32 @@ def column_groups(p: Panel, least: float = 0.3) -> list[list[str]]:
 def bayes(p: Panel, clusters: int = 8, sweeps: int = 20, seed: int = 11, groups: list[list[str]] | None = None) -> Panel:
     """Mixture of diagonal Gaussians per column group; holes become responsibility-weighted means.
 
-    A sweep is one aggregate: each row's responsibilities are expressions over literal parameters, and the weighted counts, sums and
-    squares by cluster are summed. Parameters (groups x clusters x columns) live on the driver.
+    A sweep is one pass: each row's responsibilities from its known cells, then weighted counts, sums and squares by cluster and column, one
+    vector a task. Parameters (groups x clusters x columns) live on the driver.
     """
     df = settle(p.df)
     filled = {}
     for g, cols in enumerate(groups or column_groups(p)):
+        m = len(cols)
         stats = df.agg(*[F.avg(c).alias(f"m_{c}") for c in cols], *[F.stddev_samp(c).alias(f"s_{c}") for c in cols]).first()
         mean = np.array([stats[f"m_{c}"] or 0.0 for c in cols])
         sd = np.array([stats[f"s_{c}"] or 1.0 for c in cols])
         rng = np.random.default_rng(seed + g)
-        mu = mean + sd * rng.normal(0, 1, (clusters, len(cols)))
+        mu = mean + sd * rng.normal(0, 1, (clusters, m))
         var, weight = np.tile(sd**2, (clusters, 1)), np.full(clusters, 1.0 / clusters)
         for _ in range(sweeps):
-            resp = _responsibilities(cols, mu, var, weight)
-            aggs = []
-            with_r = df.select(*cols, F.array(*resp).alias("_r"))
-            for k in range(clusters):
-                r = F.col("_r")[k]
-                aggs.append(F.sum(r).alias(f"w{k}"))
-                for j, c in enumerate(cols):
-                    known = F.when(F.col(c).isNotNull(), r)
-                    aggs += [F.sum(known).alias(f"n{k}_{j}"), F.sum(known * F.col(c)).alias(f"a{k}_{j}"), F.sum(known * F.col(c) * F.col(c)).alias(f"b{k}_{j}")]
-            s = with_r.agg(*aggs).first()
-            total = sum(s[f"w{k}"] or 0.0 for k in range(clusters)) or 1.0
-            for k in range(clusters):
-                weight[k] = ((s[f"w{k}"] or 0.0) + 1) / (total + clusters)
-                for j in range(len(cols)):
-                    n, a, b = (s[f"{x}{k}_{j}"] or 0.0 for x in "nab")
-                    # One observation's worth of the column's own mean and variance as a prior.
-                    mu[k, j] = (a + mean[j]) / (n + 1)
-                    var[k, j] = max((b - 2 * mu[k, j] * a + n * mu[k, j] ** 2 + sd[j] ** 2) / (n + 1), 1e-6 * sd[j] ** 2)
+
+            def work(x, mu=mu, var=var, weight=weight):
+                on, r = ~np.isnan(x), responsibilities(x, mu, var, weight)
+                x = np.where(on, x, 0.0)
+                return np.concatenate([r.sum(0), (r.T @ on).reshape(-1), (r.T @ x).reshape(-1), (r.T @ (x * x)).reshape(-1)])
+
+            got = summed(df, cols, work, clusters * (1 + 3 * m))
+            w, (n, a, b) = got[:clusters], got[clusters:].reshape(3, clusters, m)
+            weight = (w + 1) / (w.sum() + clusters)
+            # One observation's worth of the column's own mean and variance as a prior.
+            mu = (a + mean) / (n + 1)
+            var = np.maximum((b - 2 * mu * a + n * mu**2 + sd**2) / (n + 1), 1e-6 * sd**2)
         resp = F.array(*_responsibilities(cols, mu, var, weight))
         for j, c in enumerate(cols):
             guess = sum((resp[k] * F.lit(float(mu[k, j])) for k in range(clusters)), F.lit(0.0))
@@ -129,7 +124,16 @@ def bayes(p: Panel, clusters: int = 8, sweeps: int = 20, seed: int = 11, groups:
     return p.with_df(df.select(p.ts, *[filled[c] for c in p.cols]))
 
 
+def responsibilities(x: np.ndarray, mu: np.ndarray, var: np.ndarray, weight: np.ndarray) -> np.ndarray:
+    """How much of each row (NaN: not known) each cluster explains."""
+    d = (x[:, None, :] - mu) ** 2 / (2 * var) + 0.5 * np.log(var)
+    logs = np.log(weight) - np.nansum(d, axis=2)
+    logs = np.exp(logs - logs.max(1, keepdims=True))
+    return logs / logs.sum(1, keepdims=True)
+
+
 def _responsibilities(cols, mu, var, weight):
+    """The same as expressions, for the last pass, which fills."""
     logs = []
     for k in range(len(weight)):
         e = F.lit(float(np.log(weight[k])))
@@ -155,6 +159,19 @@ def recover_svd(x: np.ndarray, k: int, eps: float = 1e-5, most: int = 100) -> np
     return np.where(miss, engine.x * sd + mean, x)
 
 
+def recover_svd_panel(p: Panel, k: int, eps: float = 1e-5, most: int = 100) -> Panel:
+    """The ablation on a panel of at most ``recover.LOCAL_BYTES``, in one task."""
+    ts, cols = p.ts, list(p.cols)
+    df = p.df.select(ts, *[F.col(c).cast("double").alias(c) for c in cols])
+
+    def work(frame):
+        frame = frame.sort_values([ts, *cols], kind="stable", na_position="first").reset_index(drop=True)
+        frame[cols] = recover_svd(frame[cols].to_numpy(float), k, eps, most)
+        return frame
+
+    return p.with_df(df.groupBy().applyInPandas(work, df.schema))
+
+
 def export_roundtrip(p: Panel, work) -> Panel:
     """Out to CSV, ``work`` on pandas outside, back by CSV: what keeping the work inside the engine saves. For tables that fit one machine."""
     from pyspark.sql.types import StringType, StructField, StructType

@@ -9,13 +9,14 @@ from ..plans.globalscan import number_rows
 from .panel import Panel, melt
 
 
-def mask(p: Panel) -> DataFrame:
-    return p.df.select(p.ts, *[F.col(c).isNull().alias(c) for c in p.cols])
+def mask(p: Panel) -> Panel:
+    """True where a cell is missing."""
+    return p.with_df(p.df.select(p.ts, *[F.col(c).isNull().alias(c) for c in p.cols]))
 
 
 def positions(p: Panel) -> DataFrame:
     """(ts, series) of every missing cell."""
-    return melt(p).where("value is null").select(p.ts, "series")
+    return melt(mask(p)).where("value").select(p.ts, "series")
 
 
 def fraction(p: Panel) -> DataFrame:
@@ -52,6 +53,15 @@ def plan_blocks(n: int, cols, frac: float, overlap: str = "half", lead: float =
     return [x for x in out if x[2] > 0]
 
 
+def plan_range(n: int, cols, share: float, first: float, last: float) -> list[tuple[str, int, int]]:
+    """A block of ``share`` of the rows between the fractions ``first`` and ``last`` of the panel, in the middle of that range, for each of ``cols``."""
+    start, stop = int(first * n), int(last * n)
+    length = int(share * (stop - start))
+    if not 0 <= first < last <= 1 or length >= n:
+        raise ValueError("a range within the panel, and a block that leaves rows of the series")
+    return [(c, start + (stop - start - length) // 2, length) for c in cols] if length else []
+
+
 def inject(p: Panel, blocks: list[tuple[str, int, int]]) -> Panel:
     """The panel with these blocks hidden; the truth stays in ``p``."""
     numbered = number_rows(p.df, [p.ts], "pos")

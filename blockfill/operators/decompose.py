@@ -59,6 +59,16 @@ def svd(engine, k: int) -> np.ndarray:
         gram = engine.x.T @ engine.x
     else:
         m = engine.m
-        gram = engine._total(lambda x, miss, change: [("sum", (x.T @ x).reshape(-1))], m * m).reshape(m, m)
+        gram = engine._total(lambda x, miss, o, moved: (x.T @ x).reshape(-1), m * m).reshape(m, m)
     _, v = np.linalg.eigh(gram)
     return v[:, ::-1][:, :k]
+
+
+def left(engine, r: np.ndarray) -> float:
+    """The norm of what ``r`` leaves of X: by one Gram pass, |X|^2 - |X R|^2."""
+    if isinstance(engine, Local):
+        gram = engine.x.T @ engine.x
+    else:
+        m = engine.m
+        gram = engine._total(lambda x, miss, o, moved: (x.T @ x).reshape(-1), m * m).reshape(m, m)
+    return float(np.sqrt(max(np.trace(gram) - np.trace(r.T @ gram @ r), 0.0)))

@@ -2,13 +2,15 @@
 
 Both give the same few steps, on which sign vectors, decomposition and recovery are written once:
 
-* ``score(R, s)``: with E = X - X R R^T and z = sign(E s): z^T E, the number of signs that changed, and the rows whose flip would gain most;
-* ``start(R)``: the sum of the rows of E (all signs +1);
-* ``apply(P)``: missing cells become those of X P; returns the Frobenius norm of the change.
-
-In the distributed form rows never move: a step broadcasts a few m-vectors and brings back one partial sum a partition (a second
-aggregate first where there are very many). The missing cells' state is the product of the matrices applied so far; up
-to ``REPLAY`` of them are applied again in the same scan that computes the next sum, then the rows are checkpointed.
+* ``start(R)``: the sum of the rows of E = X - X R R^T (all signs +1);
+* ``score(R, s, prior)``: with z = sign(E s): z^T E, and how many signs differ from those of ``prior``;
+* ``gainers(R, s, most)``: the rows of E whose flip would raise the centroid value most, and their signs;
+* ``apply(P)``, ``solve(R, damping)``: missing cells become those of X P, or what the known cells of their row imply; the norm of the change.
+
+In memory a component's part is taken off E once and signs are kept from pass to pass, so a pass is two products of a matrix and a vector whatever
+the component. In the distributed form rows never move: a step broadcasts a few m-vectors and brings back one partial sum a
+partition. Rows without holes never change and are stored once; for the others up to ``REPLAY`` changes are done again in the scan that
+computes the next sum, then they are checkpointed.
 """
 
 from __future__ import annotations
@@ -29,24 +31,48 @@ REPLAY, CANDIDATES = 5, 256
 class Step:
     total: np.ndarray  # z^T E
     changed: int  # signs that differ from those of the step before
-    gaining: np.ndarray  # rows of E whose flip would raise the centroid value, best first
-    signs: np.ndarray  # and their signs
 
 
-def _step(e: np.ndarray, s: np.ndarray, prior: np.ndarray | None, most: int) -> Step:
-    p = e @ s
-    z = np.where(p >= 0, 1.0, -1.0)
-    changed = int(np.count_nonzero(z != np.where(e @ prior >= 0, 1.0, -1.0))) if prior is not None else len(e)
-    gain = np.einsum("ij,ij->i", e, e) - np.abs(p)
+def residual(x: np.ndarray, r: np.ndarray | None) -> np.ndarray:
+    return x if r is None or not r.size else x - (x @ r) @ r.T
+
+
+def signs(p: np.ndarray) -> np.ndarray:
+    return np.where(p >= 0, 1.0, -1.0)
+
+
+def best_rows(e: np.ndarray, p: np.ndarray, own: np.ndarray, most: int) -> np.ndarray:
+    """Places of the rows that gain most by a flip, best first, given p = E s and their squared norms."""
+    gain = own - np.abs(p)
     near = np.flatnonzero(gain > 0)
     if len(near) > most:
         near = near[np.argpartition(-gain[near], most)[:most]]
-    near = near[np.argsort(-gain[near], kind="stable")]
-    return Step(z @ e, changed, e[near], z[near])
-
-
-def residual(x: np.ndarray, r: np.ndarray | None) -> np.ndarray:
-    return x if r is None or not r.size else x - (x @ r) @ r.T
+    return near[np.argsort(-gain[near], kind="stable")]
+
+
+def solved(x: np.ndarray, miss: np.ndarray, p: np.ndarray, damping: float) -> np.ndarray:
+    """For P = R R^T, the missing cells of a row that its known cells imply: (I - P_MM) x_M = P_MO x_O, once per missing pattern."""
+    out = x.copy()
+    patterns, which = np.unique(miss, axis=0, return_inverse=True)
+    which = which.reshape(-1)
+    for k, pat in enumerate(patterns):
+        if not pat.any():
+            continue
+        rows, cells = np.flatnonzero(which == k), np.flatnonzero(pat)
+        a = np.eye(len(cells)) - p[np.ix_(pat, pat)]
+        if pat.all() or np.linalg.cond(a) > 1e8:
+            new = x[rows] @ p[:, pat]
+        else:
+            new = np.linalg.solve(a, (x[rows][:, ~pat] @ p[np.ix_(~pat, pat)]).T).T
+        old = x[np.ix_(rows, cells)]
+        out[np.ix_(rows, cells)] = old + damping * (new - old)
+    return out
+
+
+def changed(x: np.ndarray, miss: np.ndarray, change: tuple[np.ndarray, float | None]) -> np.ndarray:
+    """The rows after one change: (P, None) for the plain step, (P, damping) for the solved one."""
+    p, damping = change
+    return np.where(miss, x @ p, x) if damping is None else solved(x, miss, p, damping)
 
 
 class Local:
@@ -55,114 +81,152 @@ class Local:
     def __init__(self, x: np.ndarray, miss: np.ndarray):
         self.x, self.miss, self.passes = np.array(x, float), miss, 0
         self.m = self.x.shape[1]
+        self._holed = np.flatnonzero(miss.any(1))
+        self._forget()
+
+    def _forget(self):
+        self._r = self._e = self._own = self._signs = None
+
+    def left(self, r) -> np.ndarray:
+        """E for ``r``; a column more than before costs one product."""
+        r = np.zeros((self.m, 0)) if r is None else r
+        if self._e is not None and self._r.shape == r.shape and np.array_equal(self._r, r):
+            return self._e
+        k = r.shape[1]
+        if self._e is not None and self._r.shape[1] == k - 1 and np.array_equal(self._r, r[:, : k - 1]):
+            self._e = self._e - np.outer(self._e @ r[:, -1], r[:, -1])
+        else:
+            self._e = residual(self.x, r)
+        self._r, self._own, self._signs = r, None, None
+        return self._e
 
     def start(self, r):
         self.passes += 1
-        return residual(self.x, r).sum(0)
+        return self.left(r).sum(0)
 
-    def score(self, r, s, prior=None, most=CANDIDATES) -> Step:
+    def score(self, r, s, prior=None) -> Step:
         self.passes += 1
-        return _step(residual(self.x, r), s, prior, most)
+        e = self.left(r)
+        z = signs(e @ s)
+        if prior is None:
+            differ = len(e)
+        else:
+            known = self._signs is not None and self._signs[0] is prior
+            differ = int(np.count_nonzero(z != (self._signs[1] if known else signs(e @ prior))))
+        self._signs = (s, z)
+        return Step(z @ e, differ)
+
+    def gainers(self, r, s, most=CANDIDATES) -> tuple[np.ndarray, np.ndarray]:
+        e = self.left(r)
+        if self._own is None:
+            self._own = np.einsum("ij,ij->i", e, e)
+        p = e @ s
+        at = best_rows(e, p, self._own, most)
+        return e[at], signs(p[at])
+
+    def _change(self, step: tuple) -> float:
+        old = self.x[self._holed]
+        new = changed(old, self.miss[self._holed], step)
+        self.x[self._holed] = new
+        self._forget()
+        return float(np.linalg.norm(new - old))
 
     def apply(self, p: np.ndarray) -> float:
-        new = self.x @ p
-        old = self.x[self.miss]
-        self.x[self.miss] = new[self.miss]
-        return float(np.linalg.norm(self.x[self.miss] - old))
+        return self._change((p, None))
 
     def solve(self, r: np.ndarray, damping: float = 1.0) -> float:
-        """For fixed R, the missing cells of a row that its known cells imply: (I - P_MM) x_M = P_MO x_O, once per missing pattern."""
-        p = r @ r.T
-        before = self.x[self.miss].copy()
-        patterns, which = np.unique(self.miss, axis=0, return_inverse=True)
-        which = which.reshape(-1)
-        for k, pat in enumerate(patterns):
-            if not pat.any():
-                continue
-            rows = np.flatnonzero(which == k)
-            a = np.eye(int(pat.sum())) - p[np.ix_(pat, pat)]
-            if pat.all() or np.linalg.cond(a) > 1e8:
-                new = self.x[rows] @ p[:, pat]
-            else:
-                new = np.linalg.solve(a, (self.x[rows][:, ~pat] @ p[np.ix_(~pat, pat)]).T).T
-            self.x[np.ix_(rows, np.flatnonzero(pat))] += damping * (new - self.x[np.ix_(rows, np.flatnonzero(pat))])
-        return float(np.linalg.norm(self.x[self.miss] - before))
+        return self._change((r @ r.T, damping))
 
 
 @dataclass
 class Distributed:
-    """Rows (ts, x, miss) of a DataFrame."""
+    """Rows (ts, x, miss, o) of a DataFrame; ``o`` is carried along: known values, or hidden ones to be judged by."""
 
-    df: DataFrame
+    rows: DataFrame
     m: int
-    applied: list[np.ndarray] = field(default_factory=list)
+    applied: list[tuple] = field(default_factory=list)
     passes: int = 0
 
     def __post_init__(self):
-        self.df = settle(self.df.select("ts", "x", "miss"))
+        rows = self.rows if "o" in self.rows.columns else self.rows.withColumn("o", F.col("x"))
+        rows = settle(rows.select("ts", "x", "miss", "o"))
+        hole = F.exists("miss", lambda b: b)
+        self.fixed, self.df = rows.where(~hole), rows.where(hole)
 
-    def _partials(self, work) -> DataFrame:
-        """(kind, v): the rows that ``work(x, miss, change)`` gives for every batch, after replaying what was applied."""
+    def _partials(self, work, fixed: bool = True) -> DataFrame:
+        """(kind, v): the rows that ``work(x, miss, o, change)`` gives for every batch, after replaying what was applied."""
         applied, m = list(self.applied), self.m
 
         def run(batches):
             for batch in batches:
                 if batch.num_rows:
-                    x, miss = matrix(batch.column(0), m), matrix(batch.column(1), m).astype(bool)
-                    change = 0.0
-                    for p in applied:
-                        new = np.where(miss, x @ p, x)
-                        change = float(((new - x) ** 2).sum())
+                    x, miss, o = matrix(batch.column(0), m), matrix(batch.column(1), m).astype(bool), matrix(batch.column(2), m)
+                    moved = 0.0
+                    for step in applied if miss.any() else ():
+                        new = changed(x, miss, step)
+                        moved = float(((new - x) ** 2).sum())
                         x = new
-                    rows = work(x, miss, change)
+                    rows = work(x, miss, o, moved)
                     yield pa.record_batch([pa.array([k for k, _ in rows], pa.string()), pa.array([v.tolist() for _, v in rows], pa.list_(pa.float64()))], names=["kind", "v"])
 
         self.passes += 1
-        return self.df.select("x", "miss").mapInArrow(run, "kind string, v array<double>")
+        read = self.df.union(self.fixed) if fixed else self.df
+        return read.select("x", "miss", "o").mapInArrow(run, "kind string, v array<double>")
 
-    def _added(self, partials: DataFrame, width: int) -> np.ndarray:
+    def _total(self, work, width: int, fixed: bool = True) -> np.ndarray:
         """The sum of all partial vectors, added up by Spark place by place."""
-        sums = partials.where("kind = 'sum'").select(F.posexplode("v").alias("i", "v")).groupBy("i").agg(F.sum("v").alias("v"))
+        partials = self._partials(lambda *a: [("sum", work(*a))], fixed)
         out = np.zeros(width)
-        for r in sums.collect():
+        for r in partials.select(F.posexplode("v").alias("i", "v")).groupBy("i").agg(F.sum("v").alias("v")).collect():
             out[r.i] = r.v
         return out
 
-    def _total(self, work, width: int) -> np.ndarray:
-        return self._added(self._partials(work), width)
-
     def start(self, r):
-        return self._total(lambda x, miss, change: [("sum", residual(x, r).sum(0))], self.m)
-
-    def score(self, r, s, prior=None, most=CANDIDATES) -> Step:
-        m = self.m
-
-        def work(x, miss, change):
-            step = _step(residual(x, r), s, prior, most)
-            rows = [("sum", np.concatenate([step.total, [step.changed]]))]
-            gain = np.einsum("ij,ij->i", step.gaining, step.gaining) - np.abs(step.gaining @ s)
-            return rows + [("row", np.concatenate([[g], e])) for g, e in zip(gain, step.gaining, strict=True)]
-
-        partials = self._partials(work)
-        if not most:
-            got = self._added(partials, m + 1)
-            return Step(got[:m], int(got[m]), np.zeros((0, m)), np.zeros(0))
-        # Sums and the top rows both come from this pass's output, which is small.
-        partials = settle(partials)
-        got = self._added(partials, m + 1)
-        top = partials.where("kind = 'row'").orderBy(F.desc(F.col("v")[0]), "v").limit(most).collect()
-        e = np.array([t.v[1:] for t in top]).reshape(len(top), m)
-        return Step(got[:m], int(got[m]), e, np.where(e @ s >= 0, 1.0, -1.0))
+        return self._total(lambda x, miss, o, moved: residual(x, r).sum(0), self.m)
+
+    def score(self, r, s, prior=None) -> Step:
+        def work(x, miss, o, moved):
+            e = residual(x, r)
+            z = signs(e @ s)
+            return np.append(z @ e, len(e) if prior is None else np.count_nonzero(z != signs(e @ prior)))
+
+        got = self._total(work, self.m + 1)
+        return Step(got[: self.m], int(got[self.m]))
+
+    def gainers(self, r, s, most=CANDIDATES) -> tuple[np.ndarray, np.ndarray]:
+        def work(x, miss, o, moved):
+            e = residual(x, r)
+            p, own = e @ s, np.einsum("ij,ij->i", e, e)
+            return [("row", np.concatenate([[own[i] - abs(p[i])], e[i]])) for i in best_rows(e, p, own, most)]
+
+        top = self._partials(work).orderBy(F.desc(F.col("v")[0]), "v").limit(most).collect()
+        e = np.array([t.v[1:] for t in top]).reshape(len(top), self.m)
+        return e, signs(e @ s)
+
+    def _change(self, step: tuple) -> float:
+        self.applied.append(step)
+        size = self._total(lambda x, miss, o, moved: np.array([moved]), 1, fixed=False)[0]
+        if len(self.applied) >= REPLAY:
+            self.df, self.applied = settle(self._holed()), []
+        return float(np.sqrt(size))
 
     def apply(self, p: np.ndarray) -> float:
-        self.applied.append(p)
-        change = self._total(lambda x, miss, change: [("sum", np.array([change]))], 1)[0]
-        if len(self.applied) >= REPLAY:
-            self.df, self.applied = settle(self.filled()), []
-        return float(np.sqrt(change))
+        return self._change((p, None))
 
-    def filled(self) -> DataFrame:
-        """Rows with all that was applied."""
+    def solve(self, r: np.ndarray, damping: float = 1.0) -> float:
+        return self._change((r @ r.T, damping))
+
+    def error(self) -> float:
+        """Root mean square difference between x and ``o`` over missing cells that have one."""
+
+        def work(x, miss, o, moved):
+            judged = miss & ~np.isnan(o)
+            return np.array([((x - o)[judged] ** 2).sum(), judged.sum()])
+
+        total, n = self._total(work, 2, fixed=False)
+        return float(np.sqrt(total / n)) if n else 0.0
+
+    def _holed(self) -> DataFrame:
         applied, m = list(self.applied), self.m
         if not applied:
             return self.df
@@ -171,13 +235,23 @@ class Distributed:
             for batch in batches:
                 if batch.num_rows:
                     x, miss = matrix(batch.column(1), m), matrix(batch.column(2), m).astype(bool)
-                    for p in applied:
-                        x = np.where(miss, x @ p, x)
+                    for step in applied:
+                        x = changed(x, miss, step)
                     lists = pa.ListArray.from_arrays(np.arange(0, x.size + 1, m, dtype=np.int32), pa.array(x.reshape(-1)))
-                    yield pa.record_batch([batch.column(0), lists, batch.column(2)], names=["ts", "x", "miss"])
+                    yield pa.record_batch([batch.column(0), lists, batch.column(2), batch.column(3)], names=["ts", "x", "miss", "o"])
 
         return self.df.mapInArrow(run, self.df.schema)
 
+    def filled(self) -> DataFrame:
+        """Rows with all that was applied."""
+        return self._holed().union(self.fixed)
+
+    def sample(self, most: int = 20_000) -> np.ndarray:
+        """At most about ``most`` rows, for a first guess that passes over all rows then correct."""
+        n = self.df.count() + self.fixed.count()
+        got = self.df.union(self.fixed).select("x").sample(min(1.0, most / max(n, 1)), seed=5).limit(2 * most).toPandas()["x"]
+        return np.array([*got], float).reshape(len(got), self.m)
+
 
 def matrix(column: pa.Array, m: int) -> np.ndarray:
     return np.asarray(column.flatten().to_numpy(zero_copy_only=False)).reshape(-1, m)

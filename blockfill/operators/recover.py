@@ -6,11 +6,13 @@ best), the sign-vector method, warm starts from the last round, ``returns='lowra
 repaired series), ``inner='solve'`` (missing cells solved exactly for fixed R; damped, falls back if the change grows), and reference
 series that lend correlation without being returned.
 
-The driver holds R (m x k) and a trace. Small matrices (``LOCAL_BYTES``) are one pandas group or one array; larger ones stay rows.
+The driver holds R (m x k) and a trace. Matrices up to ``LOCAL_BYTES`` are one array in one task; larger ones stay rows. Both paths order rows by
+time and, where times are equal or null, by values; both give one row for every row that came in, and the same choices of k.
 """
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -18,12 +20,14 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.tables import settle
 from .decompose import cd
 from .engine import Distributed, Local
-from .interpolate import linear
-from .panel import Panel, pack, unpack, unscale, zscore
+from .interpolate import filled_rows
+from .panel import Panel, moments
+from .signvec import MOST_PASSES
 
-LOCAL_BYTES = 512 << 20
+LOCAL_BYTES = 128 << 20
 EPS, MOST_ROUNDS = 1e-5, 100
 
 
@@ -41,13 +45,19 @@ def components(k, m: int) -> int:
     return max(0, m - 1) if k in ("m-1", None) else min(int(k), m)
 
 
-def loop(engine, k: int, eps: float = EPS, most: int = MOST_ROUNDS, sign: str = "candidate", warm: bool = True, inner: str = "plain") -> tuple[np.ndarray, list[float], int]:
-    """R of the last round, the trace of changes, and the passes made."""
-    r, trace, passes, seeds, damping = np.zeros((engine.m, 0)), [], 0, None, 1.0
+def scale(stats, c: str) -> tuple[float, float]:
+    """Mean and deviation to scale by; an unknown series is not moved, a constant one not stretched."""
+    mean, sd = stats[c]
+    return float(mean or 0.0), float(sd) if sd else 1.0
+
+
+def loop(engine, k: int, eps: float = EPS, most: int = MOST_ROUNDS, sign: str = "candidate", warm: bool = True, inner: str = "plain", seeds: list[np.ndarray] | None = None, sign_passes: int = MOST_PASSES) -> tuple[np.ndarray, list[float], int]:
+    """R of the last round, the trace of changes, and the passes made. ``seeds``: sums to start the sign vectors of the first round from."""
+    r, trace, passes, damping = np.zeros((engine.m, 0)), [], 0, 1.0
     for _ in range(most if k else 0):
-        d = cd(engine, k, sign, seeds if warm else None)
+        d = cd(engine, k, sign, seeds, sign_passes)
         r, passes = d.r, passes + d.passes
-        seeds = d.sums
+        seeds = d.sums if warm else None
         if inner == "solve":
             change = engine.solve(r, damping)
             if trace and change > trace[-1]:
@@ -72,7 +82,7 @@ def interpolated(x: np.ndarray) -> np.ndarray:
     return out
 
 
-def recover_array(x: np.ndarray, k="m-1", eps: float = EPS, most: int = MOST_ROUNDS, sign: str = "candidate", warm: bool = True, returns: str = "filled", inner: str = "plain") -> tuple[np.ndarray, Result]:
+def recover_array(x: np.ndarray, k="m-1", eps: float = EPS, most: int = MOST_ROUNDS, sign: str = "candidate", warm: bool = True, returns: str = "filled", inner: str = "plain", sign_passes: int = MOST_PASSES) -> tuple[np.ndarray, Result]:
     """A matrix with NaN holes, rows in order of time; scaled inside, returned in its own units."""
     x = np.array(x, float)
     miss = np.isnan(x)
@@ -89,7 +99,7 @@ def recover_array(x: np.ndarray, k="m-1", eps: float = EPS, most: int = MOST_ROU
     z = interpolated((x - mean) / sd)
     kk = choose_k((x - mean) / sd, eps, sign) if k == "auto" else components(k, x.shape[1])
     engine = Local(z, miss)
-    r, trace, passes = loop(engine, kk, eps, most, sign, warm, inner)
+    r, trace, passes = loop(engine, kk, eps, most, sign, warm, inner, None, sign_passes)
     out = engine.x @ r @ r.T if returns == "lowrank" and kk else engine.x
     out = out * sd + mean
     if returns == "filled":
@@ -97,68 +107,113 @@ def recover_array(x: np.ndarray, k="m-1", eps: float = EPS, most: int = MOST_ROU
     return out, Result(None, r, kk, trace, passes)
 
 
-def choose_k(x: np.ndarray, eps: float = EPS, sign: str = "candidate", largest: int = 6, rounds: int = 30) -> int:
-    """Hides one more block of a tenth in each series with holes and takes the k of least error there. Interpolation (k = 0) may win."""
+def hold_out(known: np.ndarray, sizes: np.ndarray) -> list[tuple[int, int]]:
+    """(series, tenth) to hide besides: for each series with holes the tenth of the rows that it knows best, if it knows as much again elsewhere.
+
+    ``known``: known cells by tenth and series; ``sizes``: rows by tenth."""
+    out = []
+    for j in range(known.shape[1]):
+        if 0 < known[:, j].sum() < sizes.sum() and known[:, j].max() > 0 and known[:, j].sum() > 2 * known[:, j].max():
+            out.append((j, int(known[:, j].argmax())))
+    return out
+
+
+LARGEST, TRIAL_ROUNDS = 6, 30
+
+
+def best_k(m: int, start: float, attempt) -> int:
+    """The k of least error; interpolation (k = 0, error ``start``) may win."""
+    best, error = 0, start
+    for k in range(1, min(LARGEST, m - 1) + 1):
+        got = attempt(k)
+        if got < error:
+            best, error = k, got
+    return best
+
+
+def choose_k(x: np.ndarray, eps: float = EPS, sign: str = "candidate") -> int:
+    """Hides one more block of a tenth in each series with holes and takes the k of least error there."""
     n, m = x.shape
-    miss = np.isnan(x)
-    more = np.zeros_like(miss)
-    size = max(1, n // 10)
-    for j in np.flatnonzero(miss.any(0)):
-        known = np.convolve(~miss[:, j], np.ones(size), "valid")
-        if len(known) and known.max() > 0 and (~miss[:, j]).sum() > 2 * size:
-            more[int(known.argmax()) : int(known.argmax()) + size, j] = True
-    more &= ~miss
+    tenth = np.arange(n) * 10 // max(n, 1)
+    known = np.array([(~np.isnan(x[tenth == t])).sum(0) for t in range(10)]).reshape(10, m)
+    more = np.zeros(x.shape, bool)
+    for j, t in hold_out(known, np.bincount(tenth, minlength=10)):
+        more[tenth == t, j] = True
+    more &= ~np.isnan(x)
     if not more.any():
         return min(m - 1, 3) if m > 1 else 0
     hidden = np.where(more, np.nan, x)
     start = interpolated(hidden)
-    best, error = 0, float(np.sqrt(np.mean((start[more] - x[more]) ** 2)))
-    for k in range(1, min(largest, m - 1) + 1):
-        engine = Local(start.copy(), np.isnan(hidden))
-        loop(engine, k, eps, rounds, sign)
-        got = float(np.sqrt(np.mean((engine.x[more] - x[more]) ** 2)))
-        if got < error:
-            best, error = k, got
-    return best
 
+    def attempt(k):
+        engine = Local(start, np.isnan(hidden))
+        loop(engine, k, eps, TRIAL_ROUNDS, sign)
+        return float(np.sqrt(np.mean((engine.x[more] - x[more]) ** 2)))
+
+    return best_k(m, float(np.sqrt(np.mean((start[more] - x[more]) ** 2))), attempt)
 
-def recover(p: Panel, k="m-1", eps: float = EPS, max_iter: int = MOST_ROUNDS, sign: str = "candidate", returns: str = "filled", warm: bool = True, inner: str = "plain", references: tuple[str, ...] = (), path: str | None = None, rows: int | None = None) -> Result:
-    """Repairs the series of ``p``; those named in ``references`` take part but are left out of the result."""
+
+def choose_k_by_rows(p: Panel, stats, eps: float, sign: str) -> int:
+    """As ``choose_k``, over all rows of a panel that stays distributed."""
+    from ..plans.globalscan import number_rows
+
+    m = len(p.cols)
+    numbered = number_rows(p.df.select(p.ts, *p.cols), [p.ts, *p.cols], "_rn")
+    numbered = settle(numbered.withColumn("_t", F.expr(f"cast((_rn - 1) * 10 div {max(p.df.count(), 1)} as int)")))
+    got = {r["_t"]: r for r in numbered.groupBy("_t").agg(F.count(F.lit(1)).alias("_n"), *[F.count(c).alias(c) for c in p.cols]).collect()}
+    known = np.array([[got[t][c] if t in got else 0 for c in p.cols] for t in range(10)]).reshape(10, m)
+    hide = hold_out(known, np.array([got[t]["_n"] if t in got else 0 for t in range(10)]))
+    if not hide:
+        return min(m - 1, 3) if m > 1 else 0
+    at = {p.cols[j]: t for j, t in hide}
+    truth = [F.col(c).alias(f"o_{c}") for c in p.cols]
+    hidden = numbered.select(p.ts, "_rn", *[F.when(F.col("_t") != at[c], F.col(c)).alias(c) if c in at else F.col(c) for c in p.cols], *truth)
+    rows = settle(filled_rows(Panel(hidden, p.ts, p.cols), stats, [f"o_{c}" for c in p.cols], True, order="_rn"))
+
+    def attempt(k):
+        engine = Distributed(rows, m)
+        loop(engine, k, eps, TRIAL_ROUNDS, sign)
+        return engine.error()
+
+    return best_k(m, Distributed(rows, m).error(), attempt)
+
+
+def first_guess(engine: Distributed, k: int, sign: str) -> list[np.ndarray] | None:
+    """Sums of a decomposition of some rows: where passes over all rows then start from. They decide nothing."""
+    x = engine.sample()
+    return cd(Local(x, np.zeros(x.shape, bool)), k, sign).sums if len(x) > engine.m else None
+
+
+def recover(p: Panel, k="m-1", eps: float = EPS, max_iter: int = MOST_ROUNDS, sign: str = "candidate", returns: str = "filled", warm: bool = True, inner: str = "plain", references: tuple[str, ...] = (), path: str | None = None, rows: int | None = None, sign_passes: int = MOST_PASSES, sample_start: bool = False) -> Result:
+    """Repairs the series of ``p``; those named in ``references`` take part but are left out of the result.
+
+    ``sample_start``: on the distributed path the first sign vectors start from those of a sample of the rows, which saves passes over all; the passes end
+    where no sign changes either way, but it may be at another such place."""
     rows = p.df.count() if rows is None else rows
     path = path or ("local" if rows * len(p.cols) * 8 <= LOCAL_BYTES else "distributed")
     keep = tuple(c for c in p.cols if c not in references)
     if path == "local":
-        options = {"k": k, "eps": eps, "most": max_iter, "sign": sign, "returns": returns, "warm": warm, "inner": inner}
-        df = _one_group(p, options)
-        return Result(Panel(df, p.ts, p.cols).take(keep), np.zeros((len(p.cols), 0)), -1, path="local")
-    scaled, stats = zscore(p)
-    filled = linear(scaled)
-    rows_x = pack(filled).select("ts", "x").join(pack(p).select("ts", "miss"), "ts")
+        options = {"k": k, "eps": eps, "most": max_iter, "sign": sign, "returns": returns, "warm": warm, "inner": inner, "sign_passes": sign_passes}
+        return _one_group(p, options, keep)
+    stats = moments(p)
     if k == "auto":
-        # A bounded, evenly spaced stretch of the rows decides on k.
-        k = choose_k(sample(scaled, rows), eps, sign)
-    engine = Distributed(rows_x, len(p.cols))
+        k = choose_k_by_rows(p, stats, eps, sign)
     kk = components(k, len(p.cols))
-    r, trace, passes = loop(engine, kk, eps, max_iter, sign, warm)
+    engine = Distributed(filled_rows(p, stats, list(p.cols)), len(p.cols))
+    guess = first_guess(engine, kk, sign) if sample_start and kk else None
+    r, trace, passes = loop(engine, kk, eps, max_iter, sign, warm, inner, guess, sign_passes)
     df = engine.filled()
-    if returns == "lowrank":
+    if returns == "lowrank" and kk:
         df = lowrank(df, r)
-    out = unscale(unpack(df, p), stats)
-    if returns == "filled":
-        back = p.df.select(p.ts, *[F.col(c).alias(f"o_{c}") for c in p.cols])
-        out = p.with_df(out.df.join(back, p.ts).select(p.ts, *[F.coalesce(f"o_{c}", c).alias(c) for c in p.cols]))
+    cells = []
+    for i, c in enumerate(p.cols):
+        mean, sd = scale(stats, c)
+        value = F.col("x")[i] * F.lit(sd) + F.lit(mean)
+        cells.append((value if returns == "lowrank" else F.when(F.col("miss")[i], value).otherwise(F.col("o")[i])).alias(c))
+    out = Panel(df.select(F.col("ts").alias(p.ts), *cells), p.ts, p.cols)
     return Result(out.take(keep), r, kk, trace, passes, "distributed")
 
 
-def sample(p: Panel, rows: int, most: int = 20_000) -> np.ndarray:
-    """Every s-th row in time order, ``most`` at most."""
-    from ..plans.globalscan import number_rows
-
-    step = max(1, -(-rows // most))
-    got = number_rows(p.df, [p.ts], "_rn").where(F.col("_rn") % step == 0).orderBy("_rn").select(*p.cols).toPandas()
-    return got.to_numpy(float)
-
-
 def lowrank(df: DataFrame, r: np.ndarray) -> DataFrame:
     """x becomes x R R^T, by expressions: m x m literal weights."""
     p = r @ r.T
@@ -167,18 +222,29 @@ def lowrank(df: DataFrame, r: np.ndarray) -> DataFrame:
     return df.withColumn("x", out)
 
 
-def _repair(frame: pd.DataFrame, ts: str, cols, options) -> pd.DataFrame:
-    frame = frame.sort_values(ts, kind="stable").reset_index(drop=True)
+def _repair(frame: pd.DataFrame, ts: str, cols, options, told: bool = False) -> pd.DataFrame:
+    cols = list(cols)
+    frame = frame.sort_values([ts, *cols], kind="stable", na_position="first").reset_index(drop=True)
+    if told:
+        frame["_told"] = None
     if len(frame):
-        filled, _ = recover_array(frame[list(cols)].to_numpy(float), **options)
-        frame[list(cols)] = filled
+        filled, result = recover_array(frame[cols].to_numpy(float), **options)
+        frame[cols] = filled
+        if told:
+            frame.loc[0, "_told"] = json.dumps({"r": result.r.tolist(), "k": result.k, "trace": result.trace, "passes": result.passes})
     return frame
 
 
-def _one_group(p: Panel, options: dict) -> DataFrame:
+def _one_group(p: Panel, options: dict, keep: tuple[str, ...]) -> Result:
+    """The whole panel in one task; what the loop tells comes back in the first row of its result, which is computed once."""
     ts, cols = p.ts, list(p.cols)
     df = p.df.select(ts, *[F.col(c).cast("double").alias(c) for c in cols])
-    return df.groupBy().applyInPandas(lambda f: _repair(f, ts, cols, options), df.schema)
+    shape = df.withColumn("_told", F.lit(None).cast("string")).schema
+    done = settle(df.groupBy().applyInPandas(lambda f: _repair(f, ts, cols, options, True), shape))
+    told = done.where("_told is not null").select("_told").first()
+    told = json.loads(told[0]) if told else {"r": [], "k": 0, "trace": [], "passes": 0}
+    r = np.array(told["r"], float).reshape(len(cols), -1) if told["r"] else np.zeros((len(cols), 0))
+    return Result(Panel(done.drop("_told"), ts, p.cols).take(keep), r, told["k"], told["trace"], told["passes"], "local")
 
 
 def recover_table(df: DataFrame, ts: str, cols, **options) -> DataFrame:

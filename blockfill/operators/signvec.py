@@ -54,7 +54,7 @@ def batch(engine, r=None, s: np.ndarray | None = None, most: int = MOST_PASSES)
     s = engine.start(r) if s is None else s
     prior = None
     for n in range(1, most + 1):
-        step = engine.score(r, s, prior, 0)
+        step = engine.score(r, s, prior)
         if prior is not None and step.changed == 0:
             return step.total, n
         prior, s = s, step.total
@@ -66,30 +66,34 @@ def candidate(engine, r=None, s: np.ndarray | None = None, most: int = MOST_PASS
     s = engine.start(r) if s is None else s
     prior, passes = None, 0
     while passes < most:
-        step = engine.score(r, s, prior, k)
+        step = engine.score(r, s, prior)
         passes += 1
         settled = prior is not None and step.changed == 0
         prior, s = s, step.total
         if not settled:
             continue
-        e, z = step.gaining, step.signs.copy()
-        gain = np.einsum("ij,ij->i", e, e) - z * (e @ s) if len(e) else np.zeros(0)
-        if not len(e) or gain.max() <= 1e-12 * max(float((e * e).sum(1).max()), 1e-300):
+        e, z = engine.gainers(r, s, k)
+        if not len(e):
             return s, passes
-        while len(gain) and gain.max() > 1e-12 * float((e * e).sum(1).max()):
+        own = np.einsum("ij,ij->i", e, e)
+        least = 1e-12 * max(float(own.max()), 1e-300)
+        gain = own - z * (e @ s)
+        if gain.max() <= least:
+            return s, passes
+        while gain.max() > least:
             i = int(gain.argmax())
             s = s - 2 * z[i] * e[i]
             z[i] = -z[i]
-            gain = np.einsum("ij,ij->i", e, e) - z * (e @ s)
+            gain = own - z * (e @ s)
         prior = None
     return s, passes
 
 
 def one_flip_sum(engine, r=None, s=None, most=MOST_PASSES):
-    """The greedy form behind the same signature (local matrices only)."""
-    from .engine import residual
-
-    e = residual(engine.x, r)
+    """The greedy form behind the same signature. One flip is one pass over the rows, so it is for matrices in memory."""
+    if not isinstance(engine, Local):
+        raise ValueError("sign='one_flip' needs the matrix in memory; 'candidate' ends at the same kind of optimum by passes")
+    e = engine.left(r)
     z0 = np.where(e @ s >= 0, 1.0, -1.0) if s is not None else None
     z, flips = one_flip(e, z0)
     return e.T @ z, flips

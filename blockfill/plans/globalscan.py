@@ -1,7 +1,7 @@
 """Ordered scans over a whole table by chunks.
 
 A window without PARTITION BY puts every row into one task. Here the order key is cut into ranges (bounds by
-an approximate percentile of the leading key, so that equal keys share a chunk), windows run per chunk, and a table with one
+an approximate percentile of the leading key, of strings by a bounded sample; equal keys share a chunk), windows run per chunk, and a table with one
 row per chunk carries totals across. Bounds come from the data, so chunks are even and stable when a task is run again.
 """
 
@@ -13,32 +13,58 @@ from pyspark.sql import functions as F
 ROWS_A_CHUNK, MOST_CHUNKS = 1_000_000, 10_000
 
 
-def chunked(df: DataFrame, order: list[str], chunks: int | None = None) -> DataFrame:
-    """``df`` with a column ``chunk`` that rises with the leading order key (NULL keys first); equal keys share a chunk."""
-    key = order[0]
+SAMPLE = 20_000
+
+
+def cutter(df: DataFrame, key: str, chunks: int | None = None):
+    """A function from a column of the key's kind to the number of its chunk, from 0 (NULL, too) on: the number of bounds below it."""
+    rows = None
     if chunks is None:
-        chunks = int(min(MOST_CHUNKS, 1 + df.count() // ROWS_A_CHUNK))
+        rows = df.count()
+        chunks = int(min(MOST_CHUNKS, 1 + rows // ROWS_A_CHUNK))
     if chunks <= 1:
-        return df.withColumn("chunk", F.lit(0))
+        return lambda c: F.lit(0)
     kind = df.schema[key].dataType.simpleString()
-    measure = F.col(key)
-    if kind in ("timestamp_ntz", "timestamp", "date"):
-        measure = F.expr(f"cast(timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', cast(`{key}` as timestamp_ntz)) as double)")
-    elif kind == "string":
-        # The first six bytes as a number keep the order of strings.
-        measure = F.conv(F.rpad(F.hex(F.substring(F.encode(key, "UTF-8"), 1, 6)), 12, "0"), 16, 10).cast("double")
+    known = df.select(F.col(key).alias("k")).where("k is not null")
+    if kind == "string":
+        rows = known.count() if rows is None else rows
+        some = sorted(r.k for r in known.sample(min(1.0, SAMPLE / max(rows, 1)), seed=3).limit(2 * SAMPLE).collect())
+        bounds = sorted({some[len(some) * i // chunks] for i in range(1, chunks)}) if some else []
+        measure = lambda c: c
     else:
-        measure = measure.cast("double")
-    shares = [i / chunks for i in range(1, chunks)]
-    bounds = df.agg(F.percentile_approx(measure, shares, 10_000).alias("b")).first()["b"] or []
-    bounds = sorted(set(bounds))
-    at = F.lit(0)
-    if bounds:
-        table = F.array(*[F.lit(b) for b in bounds])
-        # The number of bounds below the key; a few hundred doubles in a literal array.
-        at = F.size(F.filter(table, lambda b: b < measure)) if len(bounds) < 64 else F.expr("0") + F.coalesce(F.aggregate(table, F.lit(0), lambda n, b: n + (b < measure).cast("int")), F.lit(0))
-        at = F.when(measure.isNull(), F.lit(0)).otherwise(at)
-    return df.withColumn("chunk", at.cast("int"))
+        measure = _number(kind)
+        shares = [i / chunks for i in range(1, chunks)]
+        bounds = sorted(set(known.agg(F.percentile_approx(measure(F.col("k")), shares, 10_000).alias("b")).first()["b"] or []))
+    if not bounds:
+        return lambda c: F.lit(0)
+    # Two steps of at most about a hundred comparisons: which block of bounds, then where in it.
+    block = max(1, int(len(bounds) ** 0.5))
+    table, heads = F.array(*[F.lit(b) for b in bounds]), F.array(*[F.lit(b) for b in bounds[block - 1 :: block]])
+
+    def cut(c: Column) -> Column:
+        at = measure(c)
+        full = F.size(F.filter(heads, lambda b: b < at))
+        return F.when(at.isNull(), F.lit(0)).otherwise(full * block + F.size(F.filter(F.slice(table, full * block + 1, block), lambda b: b < at))).cast("int")
+
+    return cut
+
+
+def _number(kind: str):
+    """Keys as doubles in their order; times as days and a fraction, never through the session's zone."""
+    if kind not in ("timestamp_ntz", "timestamp", "date"):
+        return lambda c: c.cast("double")
+
+    def days(c: Column) -> Column:
+        at = c.cast("timestamp_ntz")
+        seconds = F.hour(at) * 3600 + F.minute(at) * 60 + F.date_part(F.lit("second"), at).cast("double")
+        return F.datediff(at.cast("date"), F.lit("1970-01-01").cast("date")) + seconds / 86400
+
+    return days
+
+
+def chunked(df: DataFrame, order: list[str], chunks: int | None = None) -> DataFrame:
+    """``df`` with a column ``chunk`` that rises with the leading order key (NULL keys first); equal keys share a chunk."""
+    return df.withColumn("chunk", cutter(df, order[0], chunks)(F.col(order[0])))
 
 
 def _sorted(order) -> list[Column]:

@@ -18,6 +18,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.tables import settle
+from . import wholetable
 
 UNBOUNDED_BEFORE, UNBOUNDED_AFTER, CURRENT = "unbounded preceding", "unbounded following", "current row"
 AGGREGATES = ("min", "max", "count", "sum", "prod", "avg")
@@ -247,18 +248,25 @@ def _function(fn: str, args) -> Column:
     return {"min": F.min, "max": F.max, "count": F.count, "sum": F.sum, "avg": F.avg, "first_value": F.first, "last_value": F.last}[fn](col)
 
 
-def apply(df: DataFrame, calls: dict[str, Call], named: dict[str, WindowDef | str] | None = None, month_days: int | None = None) -> DataFrame:
-    """``df`` with one more column for each call. ``month_days``: months in RANGE bounds count so many days instead of the calendar."""
+def apply(df: DataFrame, calls: dict[str, Call], named: dict[str, WindowDef | str] | None = None, month_days: int | None = None, chunks: int | None = None) -> DataFrame:
+    """``df`` with one more column for each call. ``month_days``: months in RANGE bounds count so many days instead of the calendar.
+
+    Calls without PARTITION BY run by ranges of the order key (``chunks`` of them, by default one for every million rows)."""
     named = named or {}
     columns = list(df.columns)
     ready = [(name, c.fn.lower(), c.args, check(resolve(c.over, named))) for name, c in calls.items()]
     # Same partition and order one after another: the planner then keeps one exchange and sort for them.
     by_column: dict[WindowDef, dict[str, tuple]] = {}
+    whole: dict[tuple, dict[str, tuple]] = {}
     for name, fn, args, w in sorted(ready, key=lambda x: (x[3].partition, x[3].order)):
         if _needs_positions(fn, args, w):
             by_column.setdefault(w, {})[name] = (fn, args)
+        elif wholetable.supported(fn, args, w):
+            whole.setdefault(w.order, {})[name] = (fn, args, in_days(w, month_days))
         else:
             df = _one(df, name, fn, args, w, month_days)
+    for order, group in whole.items():
+        df = wholetable.add(df, group, _function, chunks)
     for w, group in by_column.items():
         df = _by_position(df, group, w)
     return df.select(*columns, *calls)
@@ -286,7 +294,7 @@ def _one(df: DataFrame, name: str, fn: str, args, w: WindowDef, month_days) -> D
         whole = Window.partitionBy(*w.partition).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
         return df.withColumn(name, _function(fn, args).over(whole))
     if w.unit == "range" and any(isinstance(b.offset, str) for b in (w.lo, w.hi)):
-        return df.withColumn(name, F.expr(_range_sql(fn, args, w, month_days)))
+        return df.withColumn(name, F.expr(range_sql(fn, args, w, month_days)))
     flip = w.hi.kind == UNBOUNDED_AFTER and w.lo.kind != UNBOUNDED_BEFORE and fn in AGGREGATES
     lo, hi = _edge(w.lo), _edge(w.hi)
     if flip:
@@ -312,17 +320,29 @@ def _quote(x: str) -> str:
     return "`" + x.replace("`", "``") + "`"
 
 
-def _range_sql(fn: str, args, w: WindowDef, month_days) -> str:
+def interval_text(x: str) -> str:
+    n, unit = x.split()
+    return f"INTERVAL '{n}' {unit.rstrip('s').upper()}"
+
+
+def in_days(w: WindowDef, month_days: int | None) -> WindowDef:
+    """Months of the bounds as so many days each, if that is asked."""
+
+    def plain(b: Bound) -> Bound:
+        if month_days and isinstance(b.offset, str) and not b.column and b.offset.split()[1].startswith("month"):
+            return replace(b, offset=f"{int(b.offset.split()[0]) * month_days} day")
+        return b
+
+    return replace(w, lo=plain(w.lo), hi=plain(w.hi))
+
+
+def range_sql(fn: str, args, w: WindowDef, month_days) -> str:
+    w = in_days(w, month_days)
+
     def edge(b: Bound) -> str:
         if b.kind in (UNBOUNDED_BEFORE, UNBOUNDED_AFTER, CURRENT):
             return b.kind.upper()
-        x = b.offset
-        if isinstance(x, str):
-            n, unit = x.split()
-            if month_days and unit.startswith("month"):
-                n, unit = int(n) * month_days, "day"
-            x = f"INTERVAL '{n}' {unit.rstrip('s').upper()}"
-        return f"{x} {b.kind.upper()}"
+        return f"{interval_text(b.offset) if isinstance(b.offset, str) else b.offset} {b.kind.upper()}"
 
     x = "1" if not args or args[0] == "*" else _quote(args[0])
     call = f"nth_value({x}, {args[1]})" if fn == "nth_value" else f"{fn}({x})"

@@ -9,8 +9,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators import baselines, blocks, decompose, interpolate, metrics, recover, signvec
-from ..operators.engine import Local, residual
-from ..operators.panel import Panel, melt, zscore
+from ..operators.engine import Distributed, Local
+from ..operators.panel import Panel, melt, pack, zscore
 from ..sources import panels
 from ..sources.tables import settle
 
@@ -52,7 +52,7 @@ def _sold(key: str) -> str:
 
 BRAND, KIND = _sold("p_brand"), _sold("p_type")
 EVENT = _grid("d as (select date_trunc('hour', ts) as ts, event_type as k, avg(value) as v from events group by 1, 2)", "1 hour", "select distinct event_type as k, event_type as s from events")
-USER = _grid("d as (select date_trunc('day', ts) as ts, user_id as k, sum(value) as v from events where user_id < 12 group by 1, 2)", "1 day", "select range as k, 'u' || range as s from range(12)")
+USER = _grid("d as (select date_trunc('day', ts) as ts, user_id % 12 as k, sum(value) as v from events group by 1, 2)", "1 day", "select range as k, 'u' || range as s from range(12)")
 NATION = (
     "o as (select date_trunc('day', o_orderdate) as ts, c_nationkey as k, sum(o_totalprice) as v from orders join customer on o_custkey = c_custkey group by 1, 2), "
     "days as (select distinct ts from o), c as (select days.ts, k.range as k, coalesce(o.v, 0) as v from days cross join range(25) k left join o on o.ts = days.ts and o.k = k.range), "
@@ -60,7 +60,7 @@ NATION = (
 )
 FLAT = NATION + (
     ", f as (select k, avg(t) as mt, avg(v) as mv, regr_slope(v, t) as b from p25 group by k), "
-    "p as (select p25.ts, p25.s, p25.t, v - mv - b * (t - mt) as v from p25 join f using (k) where k < 12)"
+    "p as (select p25.ts, p25.s, p25.t, v - mv - b * (t - mt) as v from p25 join f using (k))"
 )
 OUT = "select strftime(ts, '%Y-%m-%d %H:%M') as t, s, round(v, 4) as v from p"
 
@@ -123,8 +123,8 @@ def _holed_sql(frac: float, overlap: str) -> str:
 
 
 for _overlap in ("none", "half", "full"):
-    query(f"inject_blocks_nation_{_overlap}", f"with {_holed_sql(0.2, _overlap)} select s, count(*) as n, count(v) as known, round(sum(v), 0) as total from h group by s")(
-        lambda spark, sf, o=_overlap: melt(holed(spark, sf, overlap=o)[1]).groupBy(F.col("series").alias("s")).agg(F.count(F.lit(1)).alias("n"), F.count("value").alias("known"), F.round(F.sum("value"), 0).alias("total"))
+    query(f"inject_blocks_nation_{_overlap}", f"with {_holed_sql(0.2, _overlap)} select strftime(ts, '%Y-%m-%d %H:%M') as t, s, round(v, 1) as v from h")(
+        lambda spark, sf, o=_overlap: shown(holed(spark, sf, overlap=o)[1], 1)
     )
 
 _NEAR = (
@@ -201,15 +201,19 @@ def _six(spark, sf) -> Panel:
     return p.with_df(p.df.na.fill(0.0))
 
 
-def _matrix(p: Panel, rows: int | None = None) -> np.ndarray:
-    df = p.df.orderBy(p.ts)
-    return (df.limit(rows) if rows else df).select(*p.cols).na.fill(0.0).toPandas().to_numpy(float)
+def _matrix(p: Panel) -> np.ndarray:
+    """A small panel on the driver, for the forms that need the matrix in memory."""
+    return p.df.orderBy(p.ts).select(*p.cols).na.fill(0.0).toPandas().to_numpy(float)
+
+
+def _rows(p: Panel) -> Distributed:
+    """The engine's distributed form of a panel."""
+    return Distributed(pack(p), len(p.cols))
 
 
 @query("centroid_value_all_ones", WIDE + " select round(sqrt(" + " + ".join(f"pow(sum(x{i}), 2)" for i in range(6)) + "), 4) as value from m")
 def centroid_all_ones(spark, sf):
-    p = _six(spark, sf)
-    return p.df.agg(*[F.sum(c).alias(c) for c in p.cols]).select(F.round(F.sqrt(sum((F.col(c) ** 2 for c in p.cols), F.lit(0.0))), 4).alias("value"))
+    return spark.createDataFrame([(round(float(np.linalg.norm(_rows(_six(spark, sf)).start(None))), 4),)], "value double")
 
 
 def _centred(prefix: str) -> str:
@@ -233,50 +237,37 @@ def _centre(p: Panel) -> Panel:
     return p.with_df(p.df.crossJoin(F.broadcast(means)).select(p.ts, *[(F.col(c) - F.col(f"m_{c}")).alias(c) for c in p.cols]))
 
 
-def _sign_pass(df: DataFrame, cols, s: DataFrame) -> DataFrame:
-    """One batch pass in expressions alone: signs by the broadcast S, then the signed sums."""
-    dot = sum((F.col(c) * F.col(f"_{c}") for c in cols[1:]), F.col(cols[0]) * F.col(f"_{cols[0]}"))
-    z = F.when(dot >= 0, F.lit(1.0)).otherwise(F.lit(-1.0))
-    return df.crossJoin(F.broadcast(s.toDF(*[f"_{c}" for c in cols]))).agg(*[F.sum(z * F.col(c)).alias(c) for c in cols])
+#: The first signs: those of x0 + 2 x1.
+FIRST = np.array([1.0, 2, 0, 0, 0, 0])
 
 
 @query("sign_pass_batch_2", _sign_passes(2) + f" select {_R}, round(sqrt({' + '.join(f'pow(s{i}, 2)' for i in range(6))}), 3) as value from s2")
 def sign_pass_2(spark, sf):
-    p = _centre(_six(spark, sf))
-    df = settle(p.df)
-    z = F.when(F.col("s0") + 2 * F.col("s1") >= 0, F.lit(1.0)).otherwise(F.lit(-1.0))
-    s = df.agg(*[F.sum(z * F.col(c)).alias(c) for c in p.cols])
-    for _ in range(2):
-        s = _sign_pass(df, p.cols, s)
-    value = F.sqrt(sum((F.col(c) ** 2 for c in p.cols), F.lit(0.0)))
-    return s.select(*[F.round(c, 3).alias(c) for c in p.cols], F.round(value, 3).alias("value"))
+    engine = _rows(_centre(_six(spark, sf)))
+    s, _ = signvec.batch(engine, None, engine.score(None, FIRST).total, most=2)
+    return spark.createDataFrame([(*[round(float(v), 3) for v in s], round(float(np.linalg.norm(s)), 3))], ", ".join(f"s{i} double" for i in range(6)) + ", value double")
 
 
 @query("cd_component_1", _sign_passes(4) + f", nn as (select *, sqrt({' + '.join(f'pow(s{i}, 2)' for i in range(6))}) as r from s4) select {', '.join(f'round(s{i} / r, 6) as r{i}' for i in range(6))} from nn")
 def cd_component_1(spark, sf):
-    p = _centre(_six(spark, sf))
-    df = settle(p.df)
-    z = F.when(F.col("s0") + 2 * F.col("s1") >= 0, F.lit(1.0)).otherwise(F.lit(-1.0))
-    s = df.agg(*[F.sum(z * F.col(c)).alias(c) for c in p.cols])
-    for _ in range(4):
-        s = _sign_pass(df, p.cols, s)
-    size = F.sqrt(sum((F.col(c) ** 2 for c in p.cols), F.lit(0.0)))
-    return s.select(*[F.round(F.col(c) / size, 6).alias(f"r{i}") for i, c in enumerate(p.cols)])
+    d = decompose.cd(_rows(_centre(_six(spark, sf))), 1, "batch", [FIRST], most=5)
+    return spark.createDataFrame([tuple(round(float(v), 6) for v in d.r[:, 0])], ", ".join(f"r{i} double" for i in range(6)))
 
 
+_TWO = "d as (select timestamp '1970-01-01' + to_days(cast(date_diff('day', date '1970-01-01', cast(ts as date)) // 2 * 2 as integer)) as ts, user_id % 12 as k, sum(value) as v from events group by 1, 2)"
+_TWELVE = "select range as k, 'u' || range as s from range(12)"
 _BITS = (
-    f"with {USER}, m as (select ts, row_number() over (order by ts) - 1 as i, " + ", ".join(f"coalesce(max(case when s = 'u{j}' then v end), 0) as x{j}" for j in range(12)) + " from p group by ts), "
-    "k as (select * from m where i < 12), z as (select range as code from range(2048)), "
-    "v as (select code, " + ", ".join(f"sum(case when (code >> i) & 1 = 1 then -x{j} else x{j} end) as s{j}" for j in range(12)) + " from z cross join k group by code) "
+    f"with {_grid(_TWO, '2 day', _TWELVE)}, m as (select ts, row_number() over (order by ts) - 1 as i, " + ", ".join(f"coalesce(max(case when s = 'u{j}' then v end), 0) as x{j}" for j in range(12)) + " from p group by ts), "
+    "z as (select range as code from range(cast(pow(2, (select count(*) - 1 from m)) as bigint))), "
+    "v as (select code, " + ", ".join(f"sum(case when (code >> i) & 1 = 1 then -x{j} else x{j} end) as s{j}" for j in range(12)) + " from z cross join m group by code) "
     "select round(sqrt(max(" + " + ".join(f"pow(s{j}, 2)" for j in range(12)) + ")), 4) as value from v"
 )
 
 
 @query("sign_vector_exact", _BITS)
 def sign_exact(spark, sf):
-    """All 2**11 sign vectors of twelve rows, as a join with the codes."""
-    p = panels.user_daily(spark, sf)
-    x = _matrix(p, 12)
+    """All sign vectors of a month's value in two-day steps, 16 rows at most whatever the number of events."""
+    x = _matrix(panels.user_daily(spark, sf, days=2))
     z = signvec.exact(x)
     return spark.createDataFrame([(round(signvec.centroid_value(x, z), 4),)], "value double")
 
@@ -306,8 +297,7 @@ def sign_candidate(spark, sf):
 def cd_full(spark, sf):
     """All m components give the input back: L R^T, row by row, in expressions over the literal R."""
     p = _six(spark, sf)
-    x = _matrix(p)
-    d = decompose.cd(Local(x, np.zeros(x.shape, bool)))
+    d = decompose.cd(_rows(p), sign="batch")
     packed = p.df.select(p.ts, F.array(*p.cols).alias("x"))
     back = recover.lowrank(packed, d.r)
     return back.select(F.date_format(p.ts, STAMP).alias("t"), *[(F.round(F.col("x")[i], 4) + F.lit(0.0)).alias(c) for i, c in enumerate(p.cols)])
@@ -316,10 +306,9 @@ def cd_full(spark, sf):
 @query("cd_truncated_error_by_k")
 def cd_truncated(spark, sf):
     """Norm of what is left after k components, CD and SVD, on the embedding coordinates."""
-    x = _matrix(panels.embedding_dims(spark, sf))
-    engine = Local(x, np.zeros(x.shape, bool))
-    r, v = decompose.cd(engine, 16).r, decompose.svd(engine, 16)
-    rows = [(k, float(np.linalg.norm(residual(x, r[:, :k]))), float(np.linalg.norm(residual(x, v[:, :k])))) for k in (1, 2, 4, 8, 16)]
+    engine = _rows(panels.embedding_dims(spark, sf))
+    r, v = decompose.cd(engine, 8, "batch").r, decompose.svd(engine, 8)
+    rows = [(k, decompose.left(engine, r[:, :k]), decompose.left(engine, v[:, :k])) for k in (1, 2, 4, 8)]
     return spark.createDataFrame(rows, "k int, cd double, svd double")
 
 
@@ -341,25 +330,19 @@ def _rank1_sql() -> str:
             f"n{k} as (select a / sqrt(a*a+b*b+c*c) as a, b / sqrt(a*a+b*b+c*c) as b, c / sqrt(a*a+b*b+c*c) as c from h{k}), "
             f"y{k} as (select y.ts, " + ", ".join(f"case when y.m{c} then (y.a * n.a + y.b * n.b + y.c * n.c) * n.{c} else y.{c} end as {c}, y.m{c}" for c in cols) + f" from y{k - 1} y, n{k} n)"
         )
-    return sql + " select strftime(ts, '%Y-%m-%d %H:%M') as t, " + ", ".join(f"round({c}, 5) + 0.0 as {c}" for c in cols) + " from y2"
+    own = [f"round(y2.{c} * {c}_.sd + {c}_.mu, 1) + 0.0 as {c}" for c in cols]
+    return sql + " select strftime(ts, '%Y-%m-%d %H:%M') as t, " + ", ".join(own) + " from y2" + "".join(f" join st {c}_ on {c}_.s = 's{i}'" for i, c in enumerate(cols))
 
 
-@query("recover_rank1_2rounds", _rank1_sql())
-def rank1(spark, sf):
+def _rank1(spark, sf, path):
+    """Two rounds of rank 1 with one pass a sign vector from all +1, as unrolled in the SQL."""
     _, h = holed(spark, sf)
-    h = h.take(("s0", "s1", "s2"))
-    scaled, _ = zscore(h)
-    filled = interpolate.linear(scaled)
-    names = ("a", "b", "c")
-    y = filled.df.toDF("ts", *names).join(h.df.select("ts", *[F.col(f"s{i}").isNull().alias(f"m{c}") for i, c in enumerate(names)]), "ts")
-    y = settle(y)
-    for _ in range(2):
-        s = _sign_pass(y, names, y.agg(*[F.sum(c).alias(c) for c in names]))
-        size = F.sqrt(sum((F.col(c) ** 2 for c in names), F.lit(0.0)))
-        r = F.broadcast(s.select(*[(F.col(c) / size).alias(f"r{c}") for c in names]))
-        dot = F.col("a") * F.col("ra") + F.col("b") * F.col("rb") + F.col("c") * F.col("rc")
-        y = y.crossJoin(r).select("ts", *[F.when(F.col(f"m{c}"), dot * F.col(f"r{c}")).otherwise(F.col(c)).alias(c) for c in names], *[f"m{c}" for c in names])
-    return y.select(F.date_format("ts", STAMP).alias("t"), *[(F.round(c, 5) + F.lit(0.0)).alias(c) for c in names])
+    got = recover.recover(h.take(("s0", "s1", "s2")), k=1, max_iter=2, eps=0.0, sign="batch", warm=False, sign_passes=1, path=path).panel
+    return got.df.select(F.date_format("ts", STAMP).alias("t"), *[(F.round(f"s{i}", 1) + F.lit(0.0)).alias(c) for i, c in enumerate("abc")])
+
+
+query("recover_rank1_2rounds", _rank1_sql())(functools.partial(_rank1, path="local"))
+query("recover_rank1_2rounds_distributed", _rank1_sql())(functools.partial(_rank1, path="distributed"))
 
 
 def _recovered(spark, sf, **options):
@@ -375,7 +358,19 @@ query("recover_accelerated")(functools.partial(_recovered, k=2, inner="solve"))
 query("recover_batch_signs")(functools.partial(_recovered, k=3, sign="batch"))
 query("recover_one_flip_signs")(functools.partial(_recovered, k=2, sign="one_flip", max_iter=10))
 query("recover_cold_start")(functools.partial(_recovered, k=3, warm=False))
-query("recover_distributed")(functools.partial(_recovered, k=1, path="distributed", max_iter=3, sign="batch"))
+query("recover_distributed")(functools.partial(_recovered, k=1, path="distributed", max_iter=3))
+query("recover_distributed_accelerated")(functools.partial(_recovered, k=1, path="distributed", max_iter=3, inner="solve"))
+
+
+@query("recovery_trace")
+def recovery_trace(spark, sf):
+    """The change of each round and the passes over the rows that all took, on both paths."""
+    _, h = holed(spark, sf)
+    rows = []
+    for path in ("local", "distributed"):
+        got = recover.recover(h, k=2, max_iter=4, path=path)
+        rows += [(path, i + 1, float(c), got.k, got.passes) for i, c in enumerate(got.trace)]
+    return spark.createDataFrame(rows, "path string, round int, change double, k int, passes int")
 
 
 @query("recover_complete_panel_unchanged", f"with {FLAT} select strftime(ts, '%Y-%m-%d %H:%M') as t, s, round(v, 1) as v from p")
@@ -444,40 +439,28 @@ def rmse_all(spark, sf):
     """Every method's error on the same hidden blocks, in units of each series' deviation."""
     from .. import workloads
 
-    p, h = holed(spark, sf, 0.1)
-    return workloads.compare(spark, p, h)
+    p = workloads.standard(panels.nation_detrended(spark, sf))
+    return workloads.compare(spark, p, blocks.plan_blocks(p.df.count(), ("s0", "s1", "s2"), 0.1, "half"), 0.1)
 
 
-@query("experiment_missing_sweep")
-def missing_sweep(spark, sf):
-    from .. import workloads
+def _experiment(name: str):
+    def go(spark, sf):
+        from .. import workloads
 
-    return workloads.missing_sweep(spark, sf)
+        return getattr(workloads, name)(spark, sf)
 
+    return go
 
-@query("experiment_length_sweep")
-def length_sweep(spark, sf):
-    from .. import workloads
-
-    return workloads.length_sweep(spark, sf)
-
-
-@query("experiment_series_sweep")
-def series_sweep(spark, sf):
-    from .. import workloads
-
-    return workloads.series_sweep(spark, sf)
 
+for _name in ("missing_sweep", "length_sweep", "series_sweep", "scaling", "overlap_modes", "negative_correlation", "wide_panel", "long_panel", "chosen_range"):
+    query(f"experiment_{_name}")(_experiment(_name))
 
-@query("experiment_overlap_modes")
-def overlap_modes(spark, sf):
-    from .. import workloads
 
-    return workloads.overlap_modes(spark, sf)
+@query("stream_recovery_events")
+def stream_recovery(spark, sf):
+    """Six-hour means of events by kind, repaired slot by slot as the watermark closes them, with a basis of the batch's history."""
+    from ..streaming import recovery as streaming
 
+    return streaming.replay(spark, f"{sf}/events.parquet", panels.event_hourly(spark, sf, 6 * panels.HOUR), "event_type", "value", "6 hours", "1 day")
 
-@query("experiment_negative_correlation")
-def negative(spark, sf):
-    from .. import workloads
 
-    return workloads.negative_correlation(spark, sf)

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.panel import Panel, align, bucket
@@ -44,7 +44,7 @@ def nation_running(spark: SparkSession, sf: str, nations: int = 25) -> Panel:
     return Panel(run.select("ts", *[F.col(f"r_{c}").alias(c) for c in cols]), "ts", tuple(cols))
 
 
-def nation_detrended(spark: SparkSession, sf: str, nations: int = 12) -> Panel:
+def nation_detrended(spark: SparkSession, sf: str, nations: int = 25) -> Panel:
     """Running totals less their least-squares line over the row number."""
     p = nation_running(spark, sf, nations)
     rows = number_rows(p.df, ["ts"], "t").withColumn("t", F.col("t").cast("double"))
@@ -60,9 +60,10 @@ def event_hourly(spark: SparkSession, sf: str, seconds: int = HOUR) -> Panel:
     return align(events, "ts", "event_type", "value", seconds, {k: k for k in kinds}, "avg")
 
 
-def user_daily(spark: SparkSession, sf: str, users: int = 12) -> Panel:
-    events = table(spark, sf, "events").where(F.col("user_id") < users)
-    return align(events, "ts", "user_id", "value", DAY, {i: f"u{i}" for i in range(users)}, "sum")
+def user_daily(spark: SparkSession, sf: str, groups: int = 12, days: int = 1) -> Panel:
+    """Event value of all users, in ``groups`` by the rest of their number, per day (or several)."""
+    events = table(spark, sf, "events").withColumn("g", F.col("user_id") % groups)
+    return align(events, "ts", "g", "value", days * DAY, {i: f"u{i}" for i in range(groups)}, "sum")
 
 
 def embedding_dims(spark: SparkSession, sf: str) -> Panel:
@@ -72,8 +73,15 @@ def embedding_dims(spark: SparkSession, sf: str) -> Panel:
     return Panel(df.select(at.alias("ts"), *[F.col("embedding")[i].cast("double").alias(f"d{i}") for i in range(64)]), "ts", tuple(f"d{i}" for i in range(64)))
 
 
-def mixed_panel(spark: SparkSession, sf: str, n: int = 10_000, m: int = 12, noise: float = 0.05, seed: int = 7) -> Panel:
-    """Four factors (a sine and running sums of standardised columns of three tables, in key order) under fixed loadings, with noise."""
+def mixed_rows(spark: SparkSession, sf: str) -> int:
+    """Rows that the tables of ``mixed_panel`` have for it."""
+    return min(table(spark, sf, t).count() for t in ("events", "lineitem", "orders"))
+
+
+def mixed_panel(spark: SparkSession, sf: str, n: int | None = None, m: int = 12, noise: float = 0.05, seed: int = 7) -> Panel:
+    """Four factors (a sine and running sums of standardised columns of three tables, in key order) under fixed loadings, with noise; as long as the
+    shortest of the tables unless a length is asked for."""
+    n = mixed_rows(spark, sf) if n is None else n
     rng = np.random.default_rng(seed)
     loads = rng.normal(size=(4, m))
 
@@ -105,14 +113,3 @@ def daily_sales(spark: SparkSession, sf: str) -> DataFrame:
     """d, gross, n_orders per day of orders."""
     o = table(spark, sf, "orders")
     return o.groupBy(F.to_date("o_orderdate").alias("d")).agg(F.sum("o_totalprice").alias("gross"), F.count(F.lit(1)).alias("n_orders"))
-
-
-def segments(spark: SparkSession, sf: str) -> Panel:
-    """Fallback panel for tiny tables: daily order value per market segment."""
-    customer = table(spark, sf, "customer").select("c_custkey", "c_mktsegment")
-    o = table(spark, sf, "orders").join(customer, F.col("o_custkey") == F.col("c_custkey"))
-    return align(o, "o_orderdate", "c_mktsegment", "o_totalprice", DAY, _names(distinct(customer, "c_mktsegment"), "s"), "sum")
-
-
-def per_key_running(df: DataFrame, key: str, order: str, value: str) -> DataFrame:
-    return df.withColumn("running", F.sum(value).over(Window.partitionBy(key).orderBy(order)))

@@ -19,6 +19,7 @@ from ..operators.decompose import cd
 from ..operators.engine import Local
 from ..operators.panel import Panel
 from ..operators.recover import interpolated, recover_array
+from ..sources.tables import event_stream, shared_folder
 
 
 @dataclass
@@ -65,25 +66,58 @@ def tumbling(events: DataFrame, key: str, slot: str, delay: str) -> DataFrame:
     return w.groupBy(F.window("ts", slot).alias("w"), key).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("slot"), key, "n")
 
 
-def recover_stream(events: DataFrame, basis: Basis, key: str, value: str, slot: str, delay: str, out: str, checkpoint: str):
-    """Starts the query: each micro-batch's closed slots are pivoted, repaired and appended to Parquet under ``out``, one folder a batch, so a replayed batch replaces its own rows."""
-    last = np.full(len(basis.series), np.nan)
+def recover_stream(events: DataFrame, basis: Basis, key: str, value: str, slot: str, delay: str, out: str, checkpoint: str, once: bool = False):
+    """Starts the query: each micro-batch's closed slots are pivoted, repaired and appended to Parquet under ``out``, one folder a batch, so a replayed batch
+    replaces its own rows. The last known values come from what the batches before have written, so a restarted query goes on where it was."""
+    names = list(basis.series)
+    shape = "slot timestamp, " + ", ".join(f"`{c}` double" for c in names)
 
     def repair(batch: DataFrame, number: int) -> None:
-        wide = batch.groupBy("slot").pivot("key", list(basis.series)).agg(F.first("value"))
-        rows = wide.orderBy("slot").toPandas()  # slots of one micro-batch
-        if rows.empty:
-            return
-        filled = []
-        for x in rows[list(basis.series)].to_numpy(float):
-            x = basis.solve(x, last)
-            last[:] = np.where(np.isnan(x), last, x)
-            filled.append(x)
-        frame = pd.DataFrame(filled, columns=list(basis.series))
-        frame.insert(0, "slot", rows["slot"].to_numpy())
-        batch.sparkSession.createDataFrame(frame).write.mode("overwrite").parquet(f"{out}/batch={number}")
-
-    return slots(events, key, value, slot, delay).writeStream.outputMode("append").option("checkpointLocation", checkpoint).foreachBatch(repair).start()
+        spark = batch.sparkSession
+        last = np.full(len(names), np.nan)
+        if earlier := [f"{out}/batch={n}" for n in _written(spark, out) if n < number]:
+            row = spark.read.schema(shape).parquet(*earlier).orderBy(F.desc("slot")).first()
+            last = np.array([np.nan if row is None or row[c] is None else row[c] for c in names], float)
+
+        def fill(frame: pd.DataFrame) -> pd.DataFrame:
+            frame = frame.sort_values("slot").reset_index(drop=True)
+            known, rows = last.copy(), []
+            for x in frame[names].to_numpy(float):
+                x = basis.solve(x, known)
+                known = np.where(np.isnan(x), known, x)
+                rows.append(x)
+            frame[names] = np.array(rows).reshape(len(frame), len(names))
+            return frame
+
+        wide = batch.groupBy("slot").pivot("key", names).agg(F.first("value"))
+        wide.groupBy().applyInPandas(fill, shape).write.mode("overwrite").parquet(f"{out}/batch={number}")
+
+    writer = slots(events, key, value, slot, delay).writeStream.outputMode("append").option("checkpointLocation", checkpoint).foreachBatch(repair)
+    return (writer.trigger(availableNow=True) if once else writer).start()
+
+
+def _written(spark, out: str) -> list[int]:
+    """Numbers of the batches that have a folder."""
+    jvm = spark.sparkContext._jvm
+    at = jvm.org.apache.hadoop.fs.Path(out)
+    fs = at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if not fs.exists(at):
+        return []
+    return sorted(int(str(f.getPath().getName()).split("=")[1]) for f in fs.listStatus(at) if "batch=" in str(f.getPath().getName()))
+
+
+def late_rows(query) -> int:
+    """Events that came after their slot was closed, and were left out, so far."""
+    return sum(int(o.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for o in p["stateOperators"])
+
+
+def replay(spark, path: str, history: Panel, key: str, value: str, slot: str, delay: str, k: int = 2) -> DataFrame:
+    """A folder of events as a stream until it is used up: the repaired slots."""
+    basis = fit(history, k)
+    place = shared_folder(spark, "stream")
+    query = recover_stream(event_stream(spark, path), basis, key, value, slot, delay, f"{place}/out", f"{place}/state", once=True)
+    query.awaitTermination()
+    return spark.read.schema("slot timestamp, " + ", ".join(f"`{c}` double" for c in basis.series)).parquet(f"{place}/out/*")
 
 
 def last_value_stream(events: DataFrame, key: str, value: str):

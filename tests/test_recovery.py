@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from blockfill.operators import blocks, decompose, interpolate, recover, signvec
 from blockfill.operators.engine import Distributed, Local
-from blockfill.operators.panel import Panel, pack
+from blockfill.operators.panel import Panel, moments, pack
 from blockfill.streaming.recovery import Basis, fit
 
 
@@ -91,6 +91,84 @@ def test_local_and_distributed_agree(spark):
     assert np.allclose(np.abs(found), np.abs(signvec.candidate(signvec.local(s))[0]))
 
 
+def plain_recovery(h, k, rounds, lowrank=False):
+    """The loop written out: standardise, straight lines, then components by re-signing all rows until no sign changes."""
+    mean, sd = np.nanmean(h, 0), np.nanstd(h, 0, ddof=1)
+    z, miss = (h - mean) / sd, np.isnan(h)
+    for j in range(z.shape[1]):
+        at = np.flatnonzero(~miss[:, j])
+        z[:, j] = np.interp(np.arange(len(z)), at, z[at, j])
+    sums = [None] * k
+    for _ in range(rounds):
+        left, r = z.copy(), []
+        for j in range(k):
+            s = left.sum(0) if sums[j] is None else sums[j] - sum((c * (c @ sums[j]) for c in r), np.zeros(len(left[0])))
+            old = None
+            while True:
+                sign = np.where(left @ s >= 0, 1, -1)
+                s = sign @ left
+                if old is not None and (sign == old).all():
+                    break
+                old = sign
+            sums[j] = s
+            r.append(s / np.linalg.norm(s))
+            left = left - np.outer(left @ r[-1], r[-1])
+        r = np.array(r).T
+        z = np.where(miss, z @ r @ r.T, z)
+    out = z @ r @ r.T if lowrank else z
+    return out * sd + mean
+
+
+def test_recovery_against_the_loop_written_out(spark):
+    x = mixed(150, 5)
+    h = x.copy()
+    h[20:60, 0], h[50:80, 2], h[149, 4] = np.nan, np.nan, np.nan
+    for k in (1, 2, 4):
+        got, result = recover.recover_array(h, k=k, most=6, sign="batch", eps=0)
+        assert np.allclose(got, plain_recovery(h, k, 6), atol=1e-8) and len(result.trace) == 6
+    assert np.allclose(recover.recover_array(h, k="m-1", most=4, sign="batch", eps=0)[0], plain_recovery(h, 4, 4), atol=1e-8)
+    assert np.allclose(recover.recover_array(h, k=2, most=5, sign="batch", eps=0, returns="lowrank")[0], plain_recovery(h, 2, 5, True), atol=1e-8)
+    assert np.allclose(recover.recover_array(h, k=1, most=1, sign="batch", warm=False)[0], plain_recovery(h, 1, 1), atol=1e-8)
+    some = recover.recover(frame(spark, h), k=2, max_iter=5, sign="batch", eps=0, references=("s1", "s3")).panel
+    assert some.cols == ("s0", "s2", "s4")
+    assert np.allclose(some.df.orderBy("ts").toPandas().iloc[:, 1:].to_numpy(float), plain_recovery(h, 2, 5)[:, [0, 2, 4]], atol=1e-8)
+    warm, cold = recover.recover_array(h, k=2)[1], recover.recover_array(h, k=2, warm=False)[1]
+    assert warm.trace[-1] < 1e-5 and cold.trace[-1] < 1e-5 and warm.passes < cold.passes
+    part = recover.recover(frame(spark, h).between("2020-01-11", "2020-04-29"), k=1, max_iter=3, sign="batch", eps=0).panel
+    assert np.allclose(part.df.orderBy("ts").toPandas().iloc[:, 1:].to_numpy(float), plain_recovery(h[10:120], 1, 3), atol=1e-8)
+
+
+def values_of(panel):
+    rows = panel.df.toPandas()
+    return np.sort(np.round(rows.iloc[:, 1:].to_numpy(float), 6), axis=0), len(rows)
+
+
+def test_both_paths_with_repeated_and_null_times(spark, monkeypatch):
+    monkeypatch.setattr(recover, "LARGEST", 2)
+    monkeypatch.setattr(recover, "TRIAL_ROUNDS", 2)
+    x = mixed(90, 4)
+    h = x.copy()
+    h[20:40, 0], h[33:50, 1] = np.nan, np.nan
+    p = frame(spark, h)
+    twice = p.with_df(p.df.union(p.df.withColumn("s2", F.col("s2") + 0.01)).withColumn("ts", F.when(F.dayofmonth("ts") != 7, F.col("ts"))))
+    for options in ({"k": 1, "inner": "solve"}, {"k": 2, "returns": "lowrank"}, {"k": 2}):
+        a, b = (recover.recover(twice, path=path, max_iter=3, **options) for path in ("local", "distributed"))
+        assert a.k == b.k and a.r.shape == b.r.shape == (4, a.k) and len(a.trace) == len(b.trace) > 0 or a.k == 0
+        (va, na), (vb, nb) = values_of(a.panel), values_of(b.panel)
+        assert na == nb == 180 and np.allclose(va, vb, atol=1e-5)
+        if options.get("returns") is None:
+            known = twice.df.select("s2").toPandas().s2.to_numpy()
+            assert np.array_equal(np.sort(b.panel.df.select("s2").toPandas().s2.to_numpy()), np.sort(known))
+    in_order = twice.df.toPandas().sort_values(["ts", *p.cols], na_position="first")[list(p.cols)].to_numpy(float)
+    assert recover.choose_k(in_order) == recover.choose_k_by_rows(twice, moments(twice), 1e-5, "candidate") > 0
+    start = recover.recover(p, k=1, path="distributed", max_iter=2, sample_start=True)
+    assert start.panel.df.count() == 90 and len(start.trace) == 2
+    with pytest.raises(ValueError, match="one_flip"):
+        recover.recover(p, k=1, path="distributed", sign="one_flip")
+    empty = recover.recover(p.with_df(p.df.where("false")), k=2)
+    assert empty.panel.df.count() == 0 and empty.k == 0
+
+
 def test_interpolation(spark):
     x = np.array([[np.nan, 1, np.nan], [2.0, np.nan, np.nan], [np.nan, np.nan, np.nan], [6.0, 4, np.nan], [np.nan, 5, np.nan]])
     p = frame(spark, x)
