@@ -6,8 +6,9 @@ must contain as a whole token; of the tokens a rule offers, the one that the few
 that few urls fetch it. A url's tokens fetch candidate rules from the index, and only these run
 their regular expression. A rule with no whole literal token is a candidate for every url.
 
-The whole judgement is one projection of Spark expressions: no shuffle, no Python. The rule list is part of the
-program (``MOST_RULES`` at most), so the index is a literal map.
+With up to ``MOST_RULES`` rules the whole judgement is one projection of Spark expressions: no shuffle, no Python. The index is then a literal table
+in which a token's checksum gives the place of its rules. Longer lists are a table of rules, and ``judge_by_join`` does the same by
+joins on the token. ``rules_from`` reads a list from a table; ``without_token`` names the rules that every url has to try.
 
 Nulls: a null url or one without ``://`` has an empty host and path; it is allowed. Repeated rows and ids are judged one by one.
 """
@@ -15,6 +16,7 @@ Nulls: a null url or one without ``://`` has an empty host and path; it is allow
 from __future__ import annotations
 
 import re
+import zlib
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -62,9 +64,11 @@ PLACE_RULES = (
 #: Method rules used where no place rule fits: advertising and tracking hosts and paths; an exception outranks a block.
 PATTERN_RULES = (
     pattern_rule("ads-track-host", r"^(?:[^/]*\.)?ads-track\.", "block", ("ads", "track")),
-    pattern_rule("ad-server-host", r"^(?:[^/]*\.)?(?:adserver|doubleclick)\.", "block", ()),
+    pattern_rule("ad-server-host", r"^(?:[^/]*\.)?adserver\.", "block", ("adserver",)),
+    pattern_rule("click-host", r"^(?:[^/]*\.)?doubleclick\.", "block", ("doubleclick",)),
     pattern_rule("pixel-path", r"/pixel(?:/|\.gif$)", "block", ("pixel",)),
-    pattern_rule("banner-path", r"/banners?/[0-9]+x[0-9]+/", "block", ()),
+    pattern_rule("banner-path", r"/banner/[0-9]+x[0-9]+/", "block", ("banner",)),
+    pattern_rule("banners-path", r"/banners/[0-9]+x[0-9]+/", "block", ("banners",)),
     pattern_rule("consent-exception", r"^(?:[^/]*\.)?ads-track\.[^/]*/consent/", "allow", ("consent",), 1),
 )
 
@@ -115,33 +119,78 @@ def _literal(rules: list[Rule]) -> Column:
     ])
 
 
+RULE_TYPE = "array<struct<rank:int,name:string,regex:string,verdict:string,base:boolean>>"
+
+
+def fetched(filed: dict[str, list[Rule]], tokens: str) -> Column:
+    """The rules filed under any of the url's tokens: one look in a literal table for each token that has rules."""
+    if not filed:
+        return F.expr(f"cast(array() as {RULE_TYPE})")
+    size = 1 << len(filed).bit_length()
+    places: list[list[str]] = [[] for _ in range(size)]
+    for t in sorted(filed):
+        places[zlib.crc32(t.encode()) % size].append(t)
+    empty = F.expr(f"cast(array() as array<struct<token:string,rules:{RULE_TYPE}>>)")
+    table = F.array(*[F.array(*[F.struct(F.lit(t).alias("token"), _literal(filed[t]).alias("rules")) for t in ts]) if ts else empty for ts in places])
+    known = F.array(*[F.lit(t) for t in sorted(filed)])
+
+    def look(t: Column) -> Column:
+        here = F.element_at(table, (F.pmod(F.crc32(t.cast("binary")), F.lit(size)) + 1).cast("int"))
+        return F.flatten(F.transform(F.filter(here, lambda e: e["token"] == t), lambda e: e["rules"]))
+
+    return F.flatten(F.transform(F.array_intersect(tokens, known), look))
+
+
+def without_token(rules) -> list[str]:
+    """Names of the rules that offer no token: each of them runs on every url."""
+    return [r.name for r in rules if not r.tokens]
+
+
+def rules_from(table: DataFrame) -> list[Rule]:
+    """A rule list from ``table(name, regex, verdict, rank, tokens, base)``; longer ones than ``MOST_RULES`` go to ``judge_by_join`` as they are."""
+    rows = table.select("name", "regex", "verdict", "rank", "tokens", "base").limit(MOST_RULES + 1).collect()
+    if len(rows) > MOST_RULES:
+        raise ValueError(f"over {MOST_RULES} rules: use judge_by_join")
+    return [Rule(r["name"], r["regex"], r["verdict"], r["rank"], tuple(r["tokens"] or ()), bool(r["base"])) for r in rows]
+
+
+def rule_table(spark, rules) -> DataFrame:
+    return spark.createDataFrame([(r.name, r.regex, r.verdict, r.rank, list(r.tokens), r.base) for r in rules], "name string, regex string, verdict string, rank int, tokens array<string>, base boolean")
+
+
+def decided(step: DataFrame) -> DataFrame:
+    """The verdict from ``matched``, the matching rules from the highest rank down."""
+    placed = F.try_element_at(F.filter("matched", lambda r: r["base"]), F.lit(1))
+    first = F.try_element_at(F.col("matched"), F.lit(1))
+    step = step.select("page_id", "host", "path", "matched", placed.alias("placed"), first.alias("first"))
+    return step.select("page_id", "host", "path", F.col("placed.name").alias("rule"), F.coalesce("placed.verdict", "first.verdict", F.lit("allow")).alias("verdict"), F.col("matched.name").alias("matched"))
+
+
 def judge(pages: DataFrame, rules=PLACE_RULES + PATTERN_RULES, id_col: str = "page_id", url_col: str = "url") -> DataFrame:
     """page_id, host, path, rule (of a fitting place rule), verdict, matched (names of all rules that match)."""
     parts = with_parts(pages, id_col, url_col)
     filed, loose = index(rules, token_counts(parts, rules))
     text = F.concat("host", "path")
     step = parts.select("page_id", "host", "path", text.alias("subject"), url_tokens(text).alias("tokens"))
-    if filed:
-        table = F.create_map(*[x for t, rs in filed.items() for x in (F.lit(t), _literal(rs))])
-        known = F.array(*[F.lit(t) for t in filed])
-        fetched = F.flatten(F.transform(F.array_intersect("tokens", known), lambda t: F.element_at(table, t)))
-        candidates = F.concat(fetched, _literal(loose))
-    else:
-        candidates = _literal(loose)
-    step = step.select("page_id", "host", "path", "subject", candidates.alias("candidates"))
+    step = step.select("page_id", "host", "path", "subject", F.concat(fetched(filed, "tokens"), _literal(loose)).alias("candidates"))
     matched = F.filter("candidates", lambda r: F.rlike(F.col("subject"), r["regex"]))
-    step = step.select("page_id", "host", "path", F.sort_array(matched, asc=False).alias("matched"))
-    placed = F.try_element_at(F.filter("matched", lambda r: r["base"]), F.lit(1))
-    first = F.try_element_at(F.col("matched"), F.lit(1))
-    step = step.select("page_id", "host", "path", "matched", placed.alias("placed"), first.alias("first"))
-    return step.select(
-        "page_id",
-        "host",
-        "path",
-        F.col("placed.name").alias("rule"),
-        F.coalesce("placed.verdict", "first.verdict", F.lit("allow")).alias("verdict"),
-        F.col("matched.name").alias("matched"),
-    )
+    return decided(step.select("page_id", "host", "path", F.sort_array(matched, asc=False).alias("matched")))
+
+
+def judge_by_join(pages: DataFrame, rules: DataFrame, id_col: str = "page_id", url_col: str = "url") -> DataFrame:
+    """As ``judge``, for a table of rules of any length: each different url text meets the rules filed under its tokens by a join, once.
+
+    A rule without tokens is filed under the empty token, which every url has."""
+    parts = with_parts(pages, id_col, url_col).withColumn("subject", F.concat("host", "path"))
+    subjects = parts.select("subject").distinct()
+    tokens = subjects.select("subject", F.explode(F.concat(url_tokens(F.col("subject")), F.array(F.lit("")))).alias("token"))
+    offers = rules.select("name", F.explode(F.when(F.size(F.coalesce("tokens", F.array())) > 0, F.col("tokens")).otherwise(F.array(F.lit("")))).alias("token"))
+    counts = tokens.join(offers.select("token").distinct(), "token", "left_semi").groupBy("token").agg(F.count(F.lit(1)).alias("n"))
+    filed = offers.join(counts, "token").groupBy("name").agg(F.min(F.struct("n", "token")).alias("least")).select("name", "least.token")
+    listed = rules.join(filed, "name").select("token", F.struct(F.col("rank").cast("int").alias("rank"), "name", "regex", "verdict", "base").alias("rule"))
+    hits = tokens.join(listed, "token").where(F.rlike("subject", F.col("rule.regex"))).groupBy("subject").agg(F.sort_array(F.collect_list("rule"), asc=False).alias("matched"))
+    step = parts.join(hits, "subject", "left")
+    return decided(step.withColumn("matched", F.coalesce("matched", F.expr(f"cast(array() as {RULE_TYPE})"))))
 
 
 def op9_url_filter(spark, sf_dir: str) -> DataFrame:

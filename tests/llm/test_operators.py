@@ -148,6 +148,14 @@ def test_url_filter(spark):
     verdict = {r.page_id: r.verdict for r in urlfilter.judge(df).collect()}
     assert verdict[0] == "allow" and verdict[1] == "block" and verdict[9] == "block" and verdict[12] == "allow" and verdict[6] == "allow"
     assert urlfilter.judge(df.where("false")).count() == 0
+    every = urlfilter.PLACE_RULES + urlfilter.PATTERN_RULES
+    assert urlfilter.without_token(every) == []
+    loose = [*every, urlfilter.pattern_rule("odd", r"\?|x\.com$|/EN/", "block", ())]
+    listed = urlfilter.rule_table(spark, loose)
+    table = lambda d: sorted(map(str, d.collect()))
+    assert urlfilter.rules_from(listed) == loose
+    more = df.union(df).union(spark.createDataFrame([(99, "http://long.com/" + "a/" * 20000, 0)], "page_id long, url string, host int"))
+    assert table(urlfilter.judge(more, loose)) == table(urlfilter.judge_by_join(more, listed))
 
 
 def test_packing(spark, docs, rows):
