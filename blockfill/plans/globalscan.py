@@ -96,23 +96,26 @@ def scan(df: DataFrame, order: list[str], outs: dict[str, tuple[str, str | None]
         add["_dr"] = F.dense_rank().over(peers)
     if "cume_dist" in kinds:
         add["_cd"] = F.count(F.lit(1)).over(peers.rangeBetween(Window.unboundedPreceding, 0))
-    values = sorted({c for _, c in outs.values() if c})
-    for c in values:
-        add |= {f"_s_{c}": F.sum(c).over(run), f"_c_{c}": F.count(c).over(run), f"_lo_{c}": F.min(c).over(run), f"_hi_{c}": F.max(c).over(run)}
+    # Per column only what the asked functions need: sums, counts, least and greatest values.
+    wanted = {"sum": ("s",), "count": ("c",), "avg": ("s", "c"), "min": ("lo",), "max": ("hi",)}
+    parts_of = {"s": F.sum, "c": F.count, "lo": F.min, "hi": F.max}
+    values = sorted({(k, c) for f, c in outs.values() if c for k in wanted[f]})
+    for k, c in values:
+        add[f"_{k}_{c}"] = parts_of[k](c).over(run)
     work = work.withColumns(add)
     totals = [F.count(F.lit(1)).alias("n")]
     if "dense_rank" in kinds:
         totals.append(F.max("_dr").alias("k"))
-    for c in values:
-        totals += [F.sum(c).alias(f"s_{c}"), F.count(c).alias(f"c_{c}"), F.min(c).alias(f"lo_{c}"), F.max(c).alias(f"hi_{c}")]
+    totals += [parts_of[k](c).alias(f"{k}_{c}") for k, c in values]
     before = Window.orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)  # one row a chunk, MOST_CHUNKS at most
     whole = Window.orderBy("chunk").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     summary = work.groupBy("chunk").agg(*totals)
     carried = [F.coalesce(F.sum("n").over(before), F.lit(0)).alias("_n"), F.sum("n").over(whole).alias("_all")]
     if "dense_rank" in kinds:
         carried.append(F.coalesce(F.sum("k").over(before), F.lit(0)).alias("_k"))
-    for c in values:
-        carried += [F.sum(f"s_{c}").over(before).alias(f"_ps_{c}"), F.coalesce(F.sum(f"c_{c}").over(before), F.lit(0)).alias(f"_pc_{c}"), F.min(f"lo_{c}").over(before).alias(f"_plo_{c}"), F.max(f"hi_{c}").over(before).alias(f"_phi_{c}")]
+    for k, c in values:
+        over = {"s": F.sum, "c": F.sum, "lo": F.min, "hi": F.max}[k](f"{k}_{c}").over(before)
+        carried.append((F.coalesce(over, F.lit(0)) if k == "c" else over).alias(f"_p{k}_{c}"))
     work = work.join(F.broadcast(summary.select("chunk", *carried)), "chunk")
 
     def total(c):
@@ -136,8 +139,10 @@ def scan(df: DataFrame, order: list[str], outs: dict[str, tuple[str, str | None]
             q, r, i = F.expr(f"_all div {b}"), F.expr(f"_all % {b}"), rn - 1
             big = r * (q + 1)
             return F.when(i < big, F.floor(i / (q + 1)) + 1).otherwise(r + F.floor((i - big) / F.greatest(q, F.lit(1))) + 1).cast("long")
-        count = F.col(f"_c_{c}") + F.col(f"_pc_{c}")
-        return {"count": count.cast("long"), "sum": total(c), "avg": total(c) / F.when(count > 0, count), "min": F.least(f"_lo_{c}", f"_plo_{c}"), "max": F.greatest(f"_hi_{c}", f"_phi_{c}")}[kind]
+        if kind in ("count", "avg"):
+            count = F.col(f"_c_{c}") + F.col(f"_pc_{c}")
+            return count.cast("long") if kind == "count" else total(c) / F.when(count > 0, count)
+        return total(c) if kind == "sum" else F.least(f"_lo_{c}", f"_plo_{c}") if kind == "min" else F.greatest(f"_hi_{c}", f"_phi_{c}")
 
     return work.select(*columns, *[result(f, c).alias(name) for name, (f, c) in outs.items()])
 

@@ -307,8 +307,8 @@ def cd_full(spark, sf):
 def cd_truncated(spark, sf):
     """Norm of what is left after k components, CD and SVD, on the embedding coordinates."""
     engine = _rows(panels.embedding_dims(spark, sf))
-    r, v = decompose.cd(engine, 8, "batch").r, decompose.svd(engine, 8)
-    rows = [(k, decompose.left(engine, r[:, :k]), decompose.left(engine, v[:, :k])) for k in (1, 2, 4, 8)]
+    r, v = decompose.cd(engine, 4, "batch").r, decompose.svd(engine, 4)
+    rows = [(k, decompose.left(engine, r[:, :k]), decompose.left(engine, v[:, :k])) for k in (1, 2, 3, 4)]
     return spark.createDataFrame(rows, "k int, cd double, svd double")
 
 

@@ -160,6 +160,7 @@ def test_both_paths_with_repeated_and_null_times(spark, monkeypatch):
             known = twice.df.select("s2").toPandas().s2.to_numpy()
             assert np.array_equal(np.sort(b.panel.df.select("s2").toPandas().s2.to_numpy()), np.sort(known))
     in_order = twice.df.toPandas().sort_values(["ts", *p.cols], na_position="first")[list(p.cols)].to_numpy(float)
+    in_order = (in_order - np.nanmean(in_order, 0)) / np.nanstd(in_order, 0, ddof=1)
     assert recover.choose_k(in_order) == recover.choose_k_by_rows(twice, moments(twice), 1e-5, "candidate") > 0
     start = recover.recover(p, k=1, path="distributed", max_iter=2, sample_start=True)
     assert start.panel.df.count() == 90 and len(start.trace) == 2
