@@ -37,7 +37,7 @@ from .common import flat, forget, mix, pick, release, settle, shingles, slices,
 from .graph import components
 
 WIDTH, BANDS, KEEP, LEAST, ALL_PAIRS, BAND = 5, 12, 2, 0.8, 24, 256
-LATER_PAIRS, RARITY_BITS = 96, 18
+LATER_PAIRS, RARITY_BITS = 96, 16
 MEMBER = ("bucket", "node", "size", "rank", "chain", "odd", "leads")
 
 
@@ -261,9 +261,12 @@ def judge(pairs: DataFrame, counts=None, least: float = LEAST) -> DataFrame:
     return pairs.select("a", "b", "text_a", "text_b", company).mapInArrow(run, "a binary, b binary, similar boolean, close boolean, keys array<long>, lead int")
 
 
-def rarities(texts: DataFrame) -> np.ndarray:
-    """How often shingles occur in ``texts(node, text)``, by the leading ``RARITY_BITS`` of their hash: a table of fixed size."""
+def rarities(texts: DataFrame, most: int = 20_000) -> np.ndarray:
+    """How often shingles occur in ``texts(text)``, by the leading ``RARITY_BITS`` of their hash: a table of fixed size, from about ``most`` texts.
+
+    It only puts shingles into one order, the same for all; which pairs are found does not hang on it."""
     size = 1 << RARITY_BITS
+    texts = texts.sample(min(1.0, most / max(texts.count(), 1)), seed=3).coalesce(4)
 
     def run(batches):
         total = np.zeros(size, np.int64)
@@ -365,6 +368,10 @@ def beyond(docs: DataFrame, deep: DataFrame, sizes: DataFrame) -> tuple[DataFram
     again = told.where("close").select(F.xxhash64("b").alias("bucket"), F.col("a").alias("node"), F.lit(True).alias("chain"), F.expr("odd and not similar").alias("odd"))
     keys = keys.union(again.withColumn("leads", F.col("odd")))
     keys = keys.groupBy("bucket", "node").agg(F.min("chain").alias("chain"), F.max("odd").alias("odd"), F.max("leads").alias("leads"))
+    # Shingles that the same texts have are one bucket.
+    sets = keys.groupBy("bucket").agg(F.xxhash64(F.sum(F.xxhash64("node").cast("decimal(38,0)")), F.count(F.lit(1)), F.max("chain")).alias("set"))
+    keys = keys.join(sets, "bucket").groupBy(F.col("set").alias("bucket"), "node").agg(F.min("chain").alias("chain"), F.max("odd").alias("odd"), F.max("leads").alias("leads"))
+    keys = settle(keys)
     shared = keys.groupBy("bucket").agg(F.min("node").alias("x"), F.max("node").alias("y"), F.max("leads").alias("any")).where("any and x != y").select("bucket")
     members = settle(keys.join(shared, "bucket").join(sizes, "node").select(*MEMBER))
     forget(spark, texts_at)
