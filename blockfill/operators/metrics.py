@@ -2,14 +2,11 @@
 
 from __future__ import annotations
 
-import time
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.tables import noop
 from .panel import Panel, melt
 
 
@@ -73,12 +70,5 @@ def summed(df: DataFrame, cols: list[str], work, width: int) -> np.ndarray:
     return out
 
 
-def runtime(df: DataFrame) -> float:
-    """Seconds of a full run."""
-    began = time.perf_counter()
-    noop(df)
-    return time.perf_counter() - began
-
-
 def block_rmse(truth: np.ndarray, got: np.ndarray, hidden: np.ndarray) -> float:
     return float(np.sqrt(np.mean((truth[hidden] - got[hidden]) ** 2)))
