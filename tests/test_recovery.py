@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from blockfill.operators import blocks, decompose, interpolate, recover, signvec
+from blockfill.operators import baselines, blocks, decompose, interpolate, recover, signvec
 from blockfill.operators.engine import Distributed, Local
 from blockfill.operators.panel import Panel, moments, pack
 from blockfill.streaming.recovery import Basis, fit
@@ -208,3 +208,19 @@ def test_streamed_rows(spark):
     assert abs(basis.solve(row, np.full(5, np.nan))[1] - x[50, 1]) < 0.3
     nothing = Basis(basis.series, basis.mean, basis.sd, basis.r).solve(np.full(5, np.nan), x[49])
     assert np.allclose(nothing, x[49])
+
+
+def test_bayes_plan_stays_small_for_many_columns(spark):
+    rng = np.random.default_rng(4)
+    x = rng.normal(size=(60, 1)) @ rng.normal(size=(1, 25)) + 0.1 * rng.normal(size=(60, 25))
+    hidden = x.copy()
+    hidden[20:30, 3], hidden[25:35, 7] = np.nan, np.nan
+    cols = tuple(f"s{j}" for j in range(25))
+    rows = [(i, *[None if np.isnan(v) else float(v) for v in r]) for i, r in enumerate(hidden)]
+    df = spark.createDataFrame(rows, "ts long, " + ", ".join(f"{c} double" for c in cols))
+    got = baselines.bayes(Panel(df, "ts", cols), clusters=4, sweeps=3, groups=[list(cols)])
+    assert len(got.df._jdf.queryExecution().analyzed().toString()) < 100_000
+    out = np.array([r[1:] for r in got.df.orderBy("ts").collect()], float)
+    known = ~np.isnan(hidden)
+    assert np.array_equal(out[known], x[known]) and np.isfinite(out).all()
+    assert np.sqrt(np.mean((out[~known] - x[~known]) ** 2)) < np.sqrt(np.mean(x[~known] ** 2))
