@@ -90,3 +90,8 @@ def test_similar_texts_share_a_difference_from_the_pivot(seed):
         seen += not (near_a and near_b)
         assert near_a and near_b or np.intersect1d(ka[:la], kb).size or np.intersect1d(ka, kb[:lb]).size
     assert seen > 20
+
+
+def test_shingles_are_counted_in_all_texts(spark):
+    texts = spark.range(30_000).selectExpr("concat('a b c d ', id) as text")
+    assert neardup.rarities(texts).sum() == 30_000
