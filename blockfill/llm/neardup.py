@@ -37,7 +37,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import flat, forget, mix, pick, release, settle, shingles, slices, store, wanted_texts, words
+from .common import by_bitmap, flat, forget, mix, pick, release, settle, shingles, slices, store, wanted_texts, words
 from .graph import components
 
 WIDTH, BANDS, KEEP, LEAST, ALL_PAIRS, BAND = 5, 12, 2, 0.8, 24, 256
@@ -582,9 +582,12 @@ def op8_near_duplicates(spark, sf_dir: str) -> DataFrame:
 
 def first_of_each(docs: DataFrame, columns: tuple[str, ...]) -> DataFrame:
     """The rows of ``docs`` that stay: of every class the row with the least doc_id (once, if it is repeated); rows with null text all stay."""
-    _, label = classify(docs)
+    rows, label = classify(docs)
     base = pick(docs, *columns)
     marked = base.withColumn("node", F.unhex(F.md5(F.col("text").cast("binary"))))
-    stay = marked.join(label.where("chosen").select("node", "least", "n_least"), "node").where("doc_id <=> least")
+    # Only texts that are repeated or not the first of their class (and the few others that share a place of a bitmap with these) are shuffled.
+    often = rows.groupBy("node").agg(F.sum("n_rows").alias("k")).where("k > 1").select("node")
+    doubtful, others = by_bitmap(marked.where("node is not null"), "node", often.union(label.where("not chosen").select("node")))
+    stay = doubtful.join(label.where("chosen").select("node", "least", "n_least"), "node").where("doc_id <=> least")
     packed = stay.where("n_least > 1").groupBy("node").agg(F.first(F.struct(*columns)).alias("row")).select("row.*")
-    return stay.where("n_least = 1").select(*columns).union(packed).union(base.where("text is null"))
+    return others.select(*columns).union(stay.where("n_least = 1").select(*columns)).union(packed).union(base.where("text is null"))

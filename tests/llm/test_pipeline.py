@@ -28,3 +28,16 @@ def test_pipeline(spark, tmp_path):
     kept = {i for i, _ in clean} | {105}
     assert [s for _, s in seen] == [kept | {101, 102, 103}, kept | {103}, kept, kept, kept]
     assert corpus_pipeline.run(spark, str(tmp_path)).select("doc_id").distinct().count() == len(kept)
+
+
+def test_few_texts_are_shuffled_to_find_the_first_of_each_class(spark, monkeypatch):
+    from blockfill.llm import neardup
+
+    rng = random.Random(3)
+    texts = [prose(rng, 80) for _ in range(300)]
+    docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in [*enumerate(texts), (400, texts[0]), (401, texts[1]), (0, texts[0]), (402, None)]], "doc_id long, text string, lang string, source string, n_chars long")
+    parts, split = [], neardup.by_bitmap
+    monkeypatch.setattr(neardup, "by_bitmap", lambda *a: parts.extend(split(*a)) or tuple(parts))
+    got = neardup.first_of_each(docs, ("doc_id", "text", "lang", "source", "n_chars"))
+    assert sorted(r.doc_id for r in got.collect()) == [*range(300), 402]
+    assert parts[0].count() <= 10 and parts[0].count() + parts[1].count() == 303
