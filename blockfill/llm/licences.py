@@ -82,12 +82,14 @@ HEADS = ("Licensed under the", "Released under the", "Distributed under the term
 OTHERS = ("Eclipse Public License", "zlib License", "Unlicense", "Boost Software License", "Artistic License", "European Union Public Licence", "ISC License", "Open Font License", "driving license", "fishing licence", "site license of the school", "copyright law of the land", "public order act")
 UNKNOWN = "unknown"
 MOST_LINES, LONGEST, FALSE, COVER = 6000, 2000, 0.001, 0.8
-#: Different sets of n-grams that the driver takes; rows of a block; sets that a task counts before it hands them on; steps of the cutoff; times a line of 500 may have an anchor.
-AT_ONCE, BLOCK, FLUSH, UNITS, RARE = 8192, 2048, 20000, 10000, 500
+#: Different sets of n-grams that the driver takes; those of a stored piece beyond that; rows of a block; sets that a task counts before it hands them on; steps of
+#: the cutoff; one line of so many may have an anchor.
+AT_ONCE, PIECE, BLOCK, FLUSH, UNITS, RARE = 8192, 16384, 2048, 20000, 10000, 500
 TEMPERATURES = (0.05, 0.1, 0.2, 0.3, 0.5, 0.7, 1.0, 1.5, 2.0)
 WORD = re.compile(r"[a-z]+|[0-9]+(?:\.[0-9]+)*")
-#: A line that has this may be a notice or a part of one, and is not learned as unknown.
-TELLING = re.compile(r"(?i)licen[sc]|copyright|redistribut|creative commons|rights reserved|proprietary|permission is hereby|waived all|(?<![a-z])(?:cc0|cc by|l?gpl|mpl 2)")
+#: A line that has one of these, or begins a word with one of ``SHORT``, may be a notice or a part of one, and is not learned as unknown.
+TELLING = ("licens", "licenc", "copyright", "redistribut", "creative commons", "rights reserved", "proprietary", "permission is hereby", "waived all")
+SHORT = {x: re.compile(rf"(?<![a-z]){y}") for x, y in {"cc0": "cc0", "cc by": "cc by", "gpl": "l?gpl", "mpl 2": "mpl 2"}.items()}
 #: Stands for every word that no template, name or introduction has.
 ELSE = "zzz"
 
@@ -169,6 +171,11 @@ READ = frozenset(g for g in VOCABULARY if " " not in g)
 FAMILIES = [*TEMPLATES, UNKNOWN]
 
 
+def telling(low: str) -> bool:
+    """Whether a text in lower case names a licence."""
+    return any(x in low for x in TELLING) or any(x in low and y.search(low) for x, y in SHORT.items())
+
+
 @dataclass
 class Tally:
     """Lines that name no licence: their number, their different words summed over lines, and the lines that have each word of the vocabulary."""
@@ -179,8 +186,8 @@ class Tally:
 
     def add(self, lines: Iterable[str]) -> None:
         for line in lines:
-            if line and not TELLING.search(line):
-                have = set(WORD.findall(line.lower()))
+            if line and not telling(low := line.lower()):
+                have = set(WORD.findall(low))
                 self.lines += 1
                 self.words += len(have)
                 self.seen.update(have & READ)
@@ -193,10 +200,9 @@ def vector(line: str) -> np.ndarray:
     return np.array(sorted({VOCABULARY[g] for g in grams(line) if g in VOCABULARY}), np.uint16)
 
 
-def dense(vectors: list[np.ndarray]) -> np.ndarray:
+def dense(vectors: list[bytes]) -> np.ndarray:
     x = np.zeros((len(vectors), len(VOCABULARY)))
-    for i, v in enumerate(vectors):
-        x[i, v] = 1
+    x[np.repeat(np.arange(len(vectors)), [len(v) // 2 for v in vectors]), np.frombuffer(b"".join(vectors), np.uint16)] = 1
     return x
 
 
@@ -251,7 +257,7 @@ def here(rows: list[tuple[bool, bytes, int]]) -> Over:
     part = {}
     for held in (False, True):
         some = sorted((v, n) for h, v, n in rows if h == held)
-        part[held] = (dense([np.frombuffer(v, np.uint16) for v, _ in some]), np.array([n for _, n in some], np.float64))
+        part[held] = (dense([v for v, _ in some]), np.array([n for _, n in some], np.float64))
     return lambda f, held: f(*part[held])
 
 
@@ -264,7 +270,7 @@ def spread(rows: DataFrame) -> Over:
             for batch in batches:
                 for at in range(0, batch.num_rows, BLOCK):
                     part = batch.slice(at, BLOCK)
-                    got = f(dense([np.frombuffer(v, np.uint16) for v in part.column(0).to_pylist()]), np.asarray(part.column(1)).astype(np.float64))
+                    got = f(dense(part.column(0).to_pylist()), np.asarray(part.column(1)).astype(np.float64))
                     total = got if total is None else total + got
             if total is not None:
                 yield pa.record_batch([pa.array([total.astype(np.float64).tobytes()], pa.binary())], names=["part"])
@@ -291,7 +297,7 @@ def learn(tally: Tally, over: Over, seed: int = 5, rounds: int = 250, rate: floa
     data += [(" ".join(rng.choice(pool, int(rng.integers(1, 4)))) + " " + " ".join(noise(12)), UNKNOWN) for _ in range(600)]
     order = rng.permutation(len(data))
     back, used = order[: len(order) // 4], order[len(order) // 4 :]
-    x, y = dense([vector(t) for t, _ in data]), np.array([FAMILIES.index(f) for _, f in data])
+    x, y = dense([vector(t).tobytes() for t, _ in data]), np.array([FAMILIES.index(f) for _, f in data])
     last = len(FAMILIES) - 1
 
     def shares(rows: np.ndarray, lines: float) -> tuple[np.ndarray, float]:
@@ -383,12 +389,17 @@ def unknown_vectors(docs: DataFrame, anchors: list[str]) -> DataFrame:
 def fit(docs: DataFrame, at_once: int = AT_ONCE, rounds: int = 250) -> Model:
     """A model of all lines of all texts. At most ``at_once`` different sets of n-grams come to the driver; the result does not depend on it."""
     tally = tally_all(docs)
-    rows, path = store(unknown_vectors(docs, tally.anchors()).sortWithinPartitions("held", "vector"))
+    rows, *paths = store(unknown_vectors(docs, tally.anchors()))
     try:
-        over = here([tuple(r) for r in rows.select("held", "vector", "n").collect()]) if rows.count() <= at_once else spread(rows)
+        if (sets := rows.count()) <= at_once:
+            over = here([(r["held"], bytes(r["vector"]), r["n"]) for r in rows.collect()])
+        else:
+            dealt, path = store(rows.repartition(-(-sets // PIECE), "vector").sortWithinPartitions("held", "vector"))
+            paths.append(path)
+            over = spread(dealt)
         return learn(tally, over, rounds=rounds)
     finally:
-        forget(docs.sparkSession, path)
+        forget(docs.sparkSession, *paths)
 
 
 def sample_lines(docs: DataFrame, most: int = MOST_LINES) -> list[str]:
@@ -440,7 +451,7 @@ def lowered(text: str) -> str:
 
 def covered(text: str) -> float:
     """The largest share of any template that the text has, 0 if it names no licence."""
-    return max(coverage(text, f) for f in TEMPLATES) if TELLING.search(text) else 0.0
+    return max(coverage(text, f) for f in TEMPLATES) if telling(text.lower()) else 0.0
 
 
 def unknown_lines(text: str, found: re.Pattern[str]) -> Iterator[str]:
@@ -456,7 +467,7 @@ def unknown_lines(text: str, found: re.Pattern[str]) -> Iterator[str]:
             whole = covered(" ".join(before + line.split() + after)) if before or after else 0.0
             if whole >= COVER and whole > covered(" ".join(before + after)):
                 end = last
-            elif not TELLING.search(line):
+            elif not telling(line.lower()):
                 yield line
         at = end
 
