@@ -9,7 +9,7 @@ Each task packs its own rows, so nothing is shuffled. Open sequences are bounded
 at the end of a task, the gaps of the fullest are filled by pieces cut from the emptiest. The one sequence that may
 stay unfilled at the end is cut at powers of two, whose lengths the format leaves without padding.
 
-Token ids come from a public tokenizer file whose path is a parameter. Words are encoded once and remembered by each worker;
+Token ids come from a public tokenizer file whose path is a parameter. Words are encoded once and remembered by each worker while they keep coming (``WordEncoder``);
 texts with characters beyond Latin letters and ASCII signs, and texts that spell a special token, go
 through the tokenizer whole, so ids always equal the tokenizer's own.
 
@@ -52,14 +52,18 @@ def default_tokenizer() -> str:
 
 
 class WordEncoder:
-    """ids of whole texts, equal to the tokenizer's, with a bounded memory of words."""
+    """ids of whole texts, equal to the tokenizer's, with a bounded memory of words.
 
-    def __init__(self, path: str, most_words: int = 1_000_000):
+    Words and pieces of words are in one dictionary. When it is full it becomes ``old``, the old one goes, and what is found
+    in ``old`` moves on: at most twice ``most_words`` and the new words of two calls are kept.
+    """
+
+    def __init__(self, path: str, most_words: int = 250_000):
         from tokenizers import Tokenizer
 
         self.tokenizer, self.most = Tokenizer.from_file(path), most_words
         self.words: dict[str, bytes] = {}
-        self.known: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
         (self.between_id,) = self.tokenizer.encode(BETWEEN, add_special_tokens=False).ids
         if self.tokenizer.get_vocab_size() > 0xFF00:
             raise ValueError("ids are kept in two bytes")
@@ -81,27 +85,34 @@ class WordEncoder:
 
     def _codes(self, words: list[str]) -> bytes:
         """The ids of all words, two bytes each; pieces never cross white space, so words can be remembered whole."""
-        if len(self.words) > self.most or len(self.known) > self.most:
-            self.words.clear()
-            self.known.clear()
-        self.words[BETWEEN] = self.known[BETWEEN] = MARK
-        codes = list(map(self.words.get, words))
+        if len(self.words) > self.most:
+            self.old, self.words = self.words, {}
+        known = self.words
+        known[BETWEEN] = MARK
+        codes = list(map(known.get, words))
         gaps = [i for i, c in enumerate(codes) if c is None]
         if gaps:
-            new = list({words[i] for i in gaps})
-            pieces = SPLIT.findall(" \x00 ".join(new))
-            unknown = list({p for p in pieces if p not in self.known})
-            for a in range(0, len(unknown), 4096):
-                part = unknown[a : a + 4096]
-                ids = np.array(self.tokenizer.encode_batch_fast([" \x00 ".join(part)], add_special_tokens=False)[0].ids, np.uint16)
-                ids[ids == self.between_id] = 0xFFFF
-                self.known.update(zip(part, ids.tobytes().split(MARK), strict=True))
-            # No id has a byte pattern that could be read as the mark at an odd place: high bytes are under 0xFF.
-            self.words.update(zip(new, b"".join(map(self.known.__getitem__, pieces)).split(MARK), strict=True))
+            if new := self._not_old({words[i] for i in gaps}):
+                # A piece is one piece again when it stands alone, so it is remembered as a word.
+                pieces = SPLIT.findall(" \x00 ".join(new))
+                unknown = self._not_old({p for p in pieces if p not in known})
+                for a in range(0, len(unknown), 4096):
+                    part = unknown[a : a + 4096]
+                    ids = np.array(self.tokenizer.encode_batch_fast([" \x00 ".join(part)], add_special_tokens=False)[0].ids, np.uint16)
+                    ids[ids == self.between_id] = 0xFFFF
+                    known.update(zip(part, ids.tobytes().split(MARK), strict=True))
+                # No id has a byte pattern that could be read as the mark at an odd place: high bytes are under 0xFF.
+                known.update(zip(new, b"".join(map(known.__getitem__, pieces)).split(MARK), strict=True))
             for i in gaps:
-                codes[i] = self.words[words[i]]
+                codes[i] = known[words[i]]
         return b"".join(codes)
 
+    def _not_old(self, words: set[str]) -> list[str]:
+        """The words that ``old`` lacks as well; the others move on from there."""
+        found = {w: c for w in words if (c := self.old.get(w)) is not None}
+        self.words.update(found)
+        return [w for w in words if w not in found]
+
 
 _ENCODERS: dict[str, WordEncoder] = {}
 
@@ -136,7 +147,8 @@ class Packer:
         for a in range(0, whole, self.length):
             self._finish([Piece(doc, a, ids[a : a + self.length], n)])
         if whole < n:
-            self._place(Piece(doc, whole, ids[whole:], n))
+            # A copy: a part of the array would keep the whole text's ids while its sequence is open.
+            self._place(Piece(doc, whole, ids[whole:].copy(), n))
 
     def _place(self, piece: Piece) -> None:
         size, count = len(piece.ids), self.count
@@ -243,11 +255,12 @@ def pack(docs: DataFrame, tokenizer: str | None = None, length: int = LENGTH, en
         mark = np.array([end_id], "<u4")
         for batch in batches:
             ids, text = batch.column(0), batch.column(1)
-            for a, b in slices(text, 1 << 20, 256):
+            for a, b in slices(text, 1 << 19, 256):
                 for doc, tokens in zip(ids.slice(a, b - a).to_pylist(), words.encode([t or "" for t in text.slice(a, b - a).to_pylist()]), strict=True):
                     packer.add(doc, np.concatenate([tokens, mark]))
                 if len(packer.rows) >= 4096:
                     yield batch_of(packer.drain())
+            del batch, ids, text  # before the next batch is read
         packer.flush()
         if packer.rows:
             yield batch_of(packer.drain())
