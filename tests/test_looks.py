@@ -61,3 +61,17 @@ def test_first_rows_sorts_only_what_it_numbers(spark):
     df = spark.range(2000).select(F.expr("(id * 7919) % 500").alias("k"), F.col("id").alias("b"))
     want = number_rows(df, ["k", "b"], "i", 10).where("i <= 630").orderBy("i").collect()
     assert first_rows(df, ["k", "b"], 630, "i", 10).orderBy("i").collect() == want and len(want) == 630
+
+
+def test_only_series_with_holes_are_given_neighbours(spark):
+    from blockfill.operators import interpolate
+    from blockfill.operators.panel import Panel
+
+    df = spark.range(1, 61).select(F.col("id").alias("ts"), F.sin("id").alias("a"), F.when(~F.col("id").between(20, 29), F.cos("id")).alias("b"))
+    p = Panel(df, "ts", ("a", "b"))
+    assert interpolate.with_holes(p) == ("b",)
+    x = np.array([[r.a, np.nan if r.b is None else r.b] for r in df.orderBy("ts").collect()])
+    got = interpolate.linear(p, chunks=4).df.orderBy("ts").collect()
+    assert np.allclose([[r.a, r.b] for r in got], recover.interpolated(x))
+    none = interpolate.linear(p.take(("a",)), chunks=4).df.orderBy("ts").collect()
+    assert np.allclose([r.a for r in none], x[:, 0])
